@@ -19,6 +19,7 @@ from urllib.parse import urlparse
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -73,7 +74,7 @@ def sub_batches(batch: pa.RecordBatch, column: str, limit: int = SUB_BATCH_BYTES
     n = batch.num_rows
     if n == 0:
         return
-    sizes = np.asarray(pa.compute.fill_null(pa.compute.binary_length(batch.column(column)), 0), np.int64)
+    sizes = np.asarray(pc.fill_null(pc.binary_length(batch.column(column)), 0), np.int64)
     total = np.cumsum(sizes)
     i = 0
     while i < n:
