@@ -107,40 +107,51 @@ def _grow(x, y, rows, rng, depth, cuts, path, rules, least=20):
         _grow(x, y, part, rng, depth - 1, cuts, here, rules, least)
 
 
-def _lasso_logistic(m: np.ndarray, y: np.ndarray, penalty: float, rounds: int = 400):
-    """Accelerated proximal gradient; the bias is not penalised."""
-    n, k = m.shape
-    design = np.hstack([m, np.ones((n, 1), m.dtype)])
-    rate = 4.0 / max(1e-9, np.linalg.eigvalsh(design.T @ design / n)[-1])
+def _cuts(v: np.ndarray, y: np.ndarray, points: int = 17) -> np.ndarray:
+    """Bounds halfway between neighbouring quantiles of either class, and one below all that is
+    positive."""
+    q = np.unique(np.concatenate([np.quantile(v[y == c], np.linspace(0, 1, points)) for c in (0, 1)]))
+    low = v[v > 0]
+    return np.unique(np.concatenate(((q[1:] + q[:-1]) / 2, [low.min() / 2] if len(low) else [])))
+
+
+def _lasso_logistic(m: np.ndarray, y: np.ndarray, penalty: float, rounds: int = 1500) -> np.ndarray:
+    """Accelerated proximal gradient over the distinct rows of m; the bias is not penalised."""
+    _, first, back = np.unique(np.packbits(m, axis=1), axis=0, return_index=True, return_inverse=True)
+    share = np.bincount(back.ravel()) / len(y)
+    ones = np.bincount(back.ravel(), y) / len(y)
+    design = np.hstack([m[first], np.ones((len(first), 1), np.bool_)]).astype(np.float64)
+    k = m.shape[1]
+    rate = 4.0 / max(1e-9, np.linalg.eigvalsh(design.T @ (design * share[:, None]))[-1])
     w = np.zeros(k + 1)
     w[-1] = np.log((y.mean() + 1e-6) / (1 - y.mean() + 1e-6))
     ahead, t = w.copy(), 1.0
     for _ in range(rounds):
         p = 1 / (1 + np.exp(-np.clip(design @ ahead, -35, 35)))
-        new = ahead - rate * (design.T @ (p - y) / n)
+        new = ahead - rate * (design.T @ (p * share - ones))
         new[:-1] = np.sign(new[:-1]) * np.maximum(np.abs(new[:-1]) - rate * penalty, 0)
         t2 = (1 + np.sqrt(1 + 4 * t * t)) / 2
         ahead = new + (t - 1) / t2 * (new - w)
-        if np.abs(new - w).max() < 1e-5:
+        if np.abs(new - w).max() < 1e-4:
             w = new
             break
         w, t = new, t2
     return w
 
 
-def learn(x: np.ndarray, y: np.ndarray, names: list[str], trees: int = 40, depth: int = 3, seed: int = 11, penalties=(0.003, 0.001, 0.0003)) -> RuleEnsemble:
+def learn(x: np.ndarray, y: np.ndarray, names: list[str], trees: int = 60, depth: int = 3, seed: int = 11, penalties=(0.01, 0.003, 0.001)) -> RuleEnsemble:
     if not len(y) or y.min() == y.max():
         share = float(y.mean()) if len(y) else 0.5
         return RuleEnsemble(names, bias=float(np.log((share + 1e-6) / (1 - share + 1e-6))))
     rng = np.random.default_rng(seed)
-    cuts = [np.unique(np.concatenate([np.quantile(x[y == c, i], np.linspace(0.02, 0.98, 13)) for c in (0, 1)])) for i in range(x.shape[1])]
+    cuts = [_cuts(x[:, i], y) for i in range(x.shape[1])]
     rules: dict = {}
     for _ in range(trees):
-        _grow(x, y, rng.choice(len(y), size=min(len(y), max(200, len(y) // 4)), replace=False), rng, depth, cuts, (), rules)
+        _grow(x, y, rng.choice(len(y), size=min(len(y), max(200, min(2500, len(y) // 4))), replace=False), rng, depth, cuts, (), rules)
     rules = list(rules)
     if not rules:
         return RuleEnsemble(names, bias=float(np.log(y.mean() / (1 - y.mean()))))
-    m = np.stack([_met(x, r) for r in rules], axis=1).astype(np.float64)
+    m = np.stack([_met(x, r) for r in rules], axis=1)
     check = rng.random(len(y)) < 0.25
     best = None
     for penalty in penalties:
