@@ -187,6 +187,17 @@ def digest(docs: DataFrame, path: str, text: str = "text", keep: tuple[str, ...]
     return _mapped(docs.select(*keep, text), path, text, T.StructType(fields), columns, drop=True)
 
 
+def encode_checked(docs: DataFrame, path: str, text: str = "text") -> DataFrame:
+    """Token ids in place of the text: adds n_tokens, ids, and whether decoding gives the text back."""
+    fields = [T.StructField("n_tokens", T.LongType()), T.StructField("ids", T.ArrayType(T.IntegerType())), T.StructField("round_trip", T.BooleanType())]
+
+    def columns(c, texts):
+        ids = c.encode(texts)
+        return [pa.array([len(x) // 4 for x in ids], pa.int64()), _ids_column(ids), pa.array([c.decode(x) == t for x, t in zip(ids, texts)])]
+
+    return _mapped(docs, path, text, T.StructType(fields), columns, drop=True)
+
+
 def _ids_column(ids: list[bytes]):
     offsets = np.cumsum([0, *(len(x) // 4 for x in ids)]).astype(np.int32)
     return pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.frombuffer(b"".join(ids), "<i4")))

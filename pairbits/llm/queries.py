@@ -6,7 +6,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, chat, decontamination, fingerprints, ngram_lm, quality, simhash, substring_dedup, url_filter
+from . import bpe, chat, decontamination, fingerprints, html_main, ngram_lm, quality, simhash, substring_dedup, url_filter
 
 URL_RULES = [("allow", "com/"), ("block", "example.com/en/"), ("allow", "www.example.com/en/"), ("block", "net/es/"), ("block", "net/fr/")]
 
@@ -47,6 +47,11 @@ def op7_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", F.lpad(F.lower(F.hex("fingerprint")), 16, "0").alias("fingerprint"), "component_id")
 
 
+def op9_html_main(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = html_main.extract(table(spark, sf_dir, "pages").select("page_id", "url", "html"))
+    return out.withColumn("n_chars", F.length("text").cast("long"))
+
+
 def crc_remainder(id_col: str, n: int):
     return F.pmod(F.crc32(F.col(id_col).cast("string").cast("binary")), F.lit(n))
 
@@ -72,7 +77,7 @@ def op8_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("conv_id", "perspective", "n_messages", "rendered", F.array_join(ranges, ",").alias("mask"))
 
 
-QUERIES = {f.__name__: f for f in (op1_fingerprints, op2_substring_dedup, op3_decontamination, op4_bpe, op5_url_filter, op6_quality, op7_simhash, op8_chat, op10_lm_scoring)}
+QUERIES = {f.__name__: f for f in (op1_fingerprints, op2_substring_dedup, op3_decontamination, op4_bpe, op5_url_filter, op6_quality, op7_simhash, op8_chat, op9_html_main, op10_lm_scoring)}
 
 _HOST = r"translate(regexp_extract(url, '(?s)://([^/?#]*)', 1), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
 

@@ -236,11 +236,39 @@ def group(docs: DataFrame, id_col: str = "doc_id", text: str = "text", limit: in
     return group_prints(prints, limit, tile, segments)
 
 
-def group_prints(prints: DataFrame, limit: int = LIMIT, tile: int = TILE, segments: int | None = None) -> DataFrame:
-    """prints: (doc_id, fingerprint). Copies share a fingerprint and are compared once."""
+def _classes(prints: DataFrame, limit: int, tile: int, segments: int | None) -> DataFrame:
+    """(fingerprint, low, root): each distinct fingerprint, its smallest id, and its component."""
     classes = support.checkpointed(prints.groupBy("fingerprint").agg(F.min("doc_id").alias("low")), "classes")
     roots = components(links(classes.select("fingerprint"), limit, tile, segments))
-    named = classes.join(roots, F.col("fingerprint") == F.col("node"), "left").select("fingerprint", "low", F.coalesce("root", "fingerprint").alias("root"))
+    return classes.join(roots, F.col("fingerprint") == F.col("node"), "left").select("fingerprint", "low", F.coalesce("root", "fingerprint").alias("root"))
+
+
+def group_prints(prints: DataFrame, limit: int = LIMIT, tile: int = TILE, segments: int | None = None) -> DataFrame:
+    """prints: (doc_id, fingerprint). Copies share a fingerprint and are compared once."""
+    named = _classes(prints, limit, tile, segments)
     lows = named.groupBy("root").agg(F.min("low").alias("component_id"))
     named = named.join(lows, "root").select("fingerprint", "component_id")
     return prints.join(named, "fingerprint").select("doc_id", "fingerprint", "component_id")
+
+
+def one_of_each(docs: DataFrame, id_col: str = "doc_id", text: str = "text", limit: int = LIMIT, shingle: int = SHINGLE, seed: int = SEED, tile: int = TILE, segments: int | None = None) -> DataFrame:
+    """docs with one row of each group: the one of smallest id (a null id only where no other is
+    there); among rows of that id, the smallest fingerprint; among repeated rows, any. All columns
+    are kept."""
+    mark = "_".join(["simhash", *docs.columns])[:60]
+    names = docs.columns
+    support.ship(docs.sparkSession)
+    schema = T.StructType(docs.schema.fields + [T.StructField(mark, T.LongType())])
+
+    def run(batches):
+        for whole in batches:
+            for b in support.sub_batches(whole, text):
+                prints = fingerprints_of(b.column(text), shingle, seed).view(np.int64)
+                yield pa.RecordBatch.from_arrays([*b.columns, pa.array(prints)], names=schema.names)
+
+    marked = support.checkpointed(docs.mapInArrow(run, schema), "marked")
+    named = _classes(marked.select(F.col(id_col).alias("doc_id"), F.col(mark).alias("fingerprint")), limit, tile, segments)
+    first = named.groupBy("root").agg(F.min(F.struct(F.col("low").isNull().alias("none"), "low", "fingerprint")).alias("first"))
+    first = first.select(F.col("first.low").alias("low_"), F.col("first.fingerprint").alias("print_"))
+    kept = marked.join(first, (F.col(mark) == F.col("print_")) & F.col(id_col).eqNullSafe(F.col("low_")), "left_semi")
+    return kept.dropDuplicates([id_col, mark]).select(*names)
