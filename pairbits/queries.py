@@ -347,9 +347,9 @@ def update_batch(spark, d):
 
 
 def support_delta_query(spark, d):
-    df, spec = load(spark, d, "part6")
+    df, spec = load(spark, d, "supp13")
     cut = _last(df)
-    before, after = evidence.evidence_cube(df.where(F.col("rid") <= cut), spec), evidence.evidence_cube(df.where(F.col("rid") > BATCH), spec)
+    before, after = evidence.evidence_tiles(df.where(F.col("rid") <= cut), spec), evidence.evidence_tiles(df.where(F.col("rid") > BATCH // 2), spec)
     return multiset.as_text(multiset.support_delta(before, after), spec.m).select("mask", "change")
 
 
@@ -358,9 +358,9 @@ for order in ("delete_first", "insert_first"):
     ORACLES[f"batch_next_cust5_{order}"] = f"WITH r AS ({sql_relation('cust5')}), ev AS ({sql_evidence('r', 5, f'a.rid < b.rid AND a.rid > {BATCH}')}) SELECT {sql_text(5)} AS mask, occ FROM ev"
 QUERIES["update_batch_cust5"] = update_batch
 ORACLES["update_batch_cust5"] = f"WITH r0 AS ({sql_relation('cust5')}), r AS (SELECT rid, v0, v1, v2, v3, CASE WHEN v0 BETWEEN 100 AND 109 THEN 'MACHINERY' ELSE v4 END AS v4 FROM r0), ev AS ({sql_evidence('r', 5)}) SELECT {sql_text(5)} AS mask, occ FROM ev"
-QUERIES["support_delta_part6"] = support_delta_query
-ORACLES["support_delta_part6"] = f"""WITH r AS ({sql_relation('part6')}), b AS ({sql_evidence('r', 6, f'a.rid < b.rid AND b.rid <= {_LAST}')}), c AS ({sql_evidence('r', 6, f'a.rid < b.rid AND a.rid > {BATCH}')})
-SELECT {sql_text(6)} AS mask, 'vanished' AS change FROM b WHERE mask NOT IN (SELECT mask FROM c) UNION ALL SELECT {sql_text(6)} AS mask, 'appeared' AS change FROM c WHERE mask NOT IN (SELECT mask FROM b)"""
+QUERIES["support_delta_supp13"] = support_delta_query
+ORACLES["support_delta_supp13"] = f"""WITH r AS ({sql_relation('supp13')}), b AS ({sql_evidence('r', 13, f'a.rid < b.rid AND b.rid <= {_LAST}')}), c AS ({sql_evidence('r', 13, f'a.rid < b.rid AND a.rid > {BATCH // 2}')})
+SELECT {sql_text(13)} AS mask, 'vanished' AS change FROM b WHERE mask NOT IN (SELECT mask FROM c) UNION ALL SELECT {sql_text(13)} AS mask, 'appeared' AS change FROM c WHERE mask NOT IN (SELECT mask FROM b)"""
 
 
 def pair_count_query(op: str, spark, d):
@@ -426,7 +426,7 @@ def _ev(spark, d, rel):
 def tree_nodes(rel: str, spark, d):
     ev, _, spec = _ev(spark, d, rel)
     nodes = tree.tree_build(ev, spec.m)
-    return nodes.select(masks.text(F.col("node_mask"), spec.m).alias("node"), masks.text(F.col("parent_mask"), spec.m).alias("parent"), "edge_attr", "depth", "held")
+    return nodes.select(masks.text(F.col("node_mask"), spec.m).alias("node"), masks.text(F.col("parent_mask"), spec.m).alias("parent"), F.coalesce("edge_attr", F.lit(-1)).alias("edge_attr"), "depth", "held")
 
 
 def tree_after(mode: str, spark, d):
@@ -463,7 +463,7 @@ for rel in ("cust5", "part6"):
     m = _width(rel)
     QUERIES[f"tree_nodes_{rel}"] = partial(tree_nodes, rel)
     ORACLES[f"tree_nodes_{rel}"] = f"""WITH r AS ({sql_relation(rel)}), ev AS ({sql_evidence('r', m)}), {_sql_prefixes(m)}
-SELECT {sql_text(m, 'node')} AS node, CASE WHEN node <> 0 THEN {sql_text(m, '(node & (node - 1))')} END AS parent, CASE WHEN node <> 0 THEN CAST({m} - length(bin(node & -node)) AS INTEGER) END AS edge_attr,
+SELECT {sql_text(m, 'node')} AS node, CASE WHEN node <> 0 THEN {sql_text(m, '(node & (node - 1))')} END AS parent, CASE WHEN node <> 0 THEN CAST({m} - length(bin(node & -node)) AS INTEGER) ELSE -1 END AS edge_attr,
 CAST(bit_count(node) AS INTEGER) AS depth, node IN (SELECT mask FROM ev) AS held FROM paths"""
 for mode in ("eager", "lazy"):
     QUERIES[f"tree_{mode}_part6"] = partial(tree_after, mode)
