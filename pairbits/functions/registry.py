@@ -4,16 +4,17 @@ from __future__ import annotations
 
 import pandas as pd
 from pyspark.sql import SparkSession
+from pyspark.sql import types as T
 from pyspark.sql.functions import pandas_udf, udtf
 
 
-@pandas_udf("string")
+@pandas_udf(T.StringType())
 def agree_text(a: pd.Series, b: pd.Series) -> pd.Series:
     """0/1 text of the agree-set of two code arrays (any width)."""
     return pd.Series(["".join("1" if x == y and x >= 0 else "0" for x, y in zip(p, q)) for p, q in zip(a, b)])
 
 
-@udtf(returnType="position int, attribute string")
+@udtf(returnType=T.StructType([T.StructField("position", T.IntegerType()), T.StructField("attribute", T.StringType())]))
 class MaskAttributes:
     """mask_attributes('0110', array('a', 'b', 'c', 'd')): a row per attribute in the mask."""
 
@@ -23,7 +24,7 @@ class MaskAttributes:
                 yield i, names[i]
 
 
-@udtf(returnType="mask string")
+@udtf(returnType=T.StructType([T.StructField("mask", T.StringType())]))
 class MaskPrefixes:
     """mask_prefixes('0110'): the labels of the mask's path in the prefix tree, root first."""
 
@@ -36,7 +37,7 @@ class MaskPrefixes:
                 yield (mask[: i + 1] + "0" * (len(mask) - i - 1),)
 
 
-@pandas_udf("long")
+@pandas_udf(T.LongType())
 def histogram_size(mask: pd.Series) -> int:
     """Aggregate: distinct masks of a (small) group."""
     return int(mask.nunique())

@@ -56,7 +56,8 @@ def state_bytes(coded: DataFrame) -> DataFrame:
 def spark_counters(spark) -> dict:
     """Completed stages and tasks of the session so far, from the status tracker."""
     store = spark.sparkContext._jsc.sc().statusStore()
-    stages = store.stageList(None)
+    sc = spark.sparkContext
+    stages = store.stageList(None, False, False, sc._gateway.new_array(sc._jvm.double, 0), sc._jvm.java.util.ArrayList())
     out = {"stages": 0, "tasks": 0, "shuffle_write": 0, "spilled": 0}
     for i in range(stages.size()):
         s = stages.apply(i)

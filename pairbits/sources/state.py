@@ -78,7 +78,8 @@ def prepare_deletes(state: State, deletes: DataFrame) -> DataFrame:
     if "rid" in deletes.columns:
         found = state.rows.join(deletes.select("rid").distinct(), "rid", "left_semi")
     else:
-        keys = list(spec.id_cols if spec.id_cols and all(c in state.rows.columns for c in spec.id_cols) else spec.attrs)
+        by_id = spec.id_cols and all(c in state.rows.columns and c in deletes.columns for c in spec.id_cols)
+        keys = list(spec.id_cols if by_id else spec.attrs)
         from pyspark.sql import Window
 
         nth = lambda df, order: df.withColumn("nth_", F.row_number().over(Window.partitionBy(*keys).orderBy(order)))
