@@ -255,20 +255,21 @@ def one_of_each(docs: DataFrame, id_col: str = "doc_id", text: str = "text", lim
     """docs with one row of each group: the one of smallest id (a null id only where no other is
     there); among rows of that id, the smallest fingerprint; among repeated rows, any. All columns
     are kept."""
-    mark = "_".join(["simhash", *docs.columns])[:60]
     names = docs.columns
+    inner = docs.toDF(*[f"c{i}" for i in range(len(names))])
+    own, id_ = f"c{names.index(text)}", f"c{names.index(id_col)}"
     support.ship(docs.sparkSession)
-    schema = T.StructType(docs.schema.fields + [T.StructField(mark, T.LongType())])
+    schema = T.StructType(inner.schema.fields + [T.StructField("mark_", T.LongType())])
 
     def run(batches):
         for whole in batches:
-            for b in support.sub_batches(whole, text):
-                prints = fingerprints_of(b.column(text), shingle, seed).view(np.int64)
+            for b in support.sub_batches(whole, own):
+                prints = fingerprints_of(b.column(own), shingle, seed).view(np.int64)
                 yield pa.RecordBatch.from_arrays([*b.columns, pa.array(prints)], names=schema.names)
 
-    marked = support.checkpointed(docs.mapInArrow(run, schema), "marked")
-    named = _classes(marked.select(F.col(id_col).alias("doc_id"), F.col(mark).alias("fingerprint")), limit, tile, segments)
+    marked = support.checkpointed(inner.mapInArrow(run, schema), "marked")
+    named = _classes(marked.select(F.col(id_).alias("doc_id"), F.col("mark_").alias("fingerprint")), limit, tile, segments)
     first = named.groupBy("root").agg(F.min(F.struct(F.col("low").isNull().alias("none"), "low", "fingerprint")).alias("first"))
     first = first.select(F.col("first.low").alias("low_"), F.col("first.fingerprint").alias("print_"))
-    kept = marked.join(first, (F.col(mark) == F.col("print_")) & F.col(id_col).eqNullSafe(F.col("low_")), "left_semi")
-    return kept.dropDuplicates([id_col, mark]).select(*names)
+    kept = marked.join(first, (F.col("mark_") == F.col("print_")) & F.col(id_).eqNullSafe(F.col("low_")), "left_semi")
+    return kept.dropDuplicates([id_, "mark_"]).drop("mark_").toDF(*names)

@@ -390,25 +390,28 @@ def _joined(docs: DataFrame, text: str, id_col: str, spans: DataFrame) -> DataFr
 
 def remove(docs: DataFrame, id_col: str = "doc_id", text: str = "text", **options) -> DataFrame:
     """docs with the repeated words taken out of their texts: rows without any keep their text as it
-    is, others get their kept words joined by one space. Other columns stay."""
-    spans = repeated_spans(docs, id_col, text, **options)
-    schema = T.StructType(docs.schema.fields)
+    is, others get their kept words joined by one space. Other columns stay, whatever their names."""
+    names = docs.columns
+    inner = docs.toDF(*[f"c{i}" for i in range(len(names))])
+    own, id_ = f"c{names.index(text)}", f"c{names.index(id_col)}"
+    spans = repeated_spans(inner, id_, own, **options)
+    schema = T.StructType(inner.schema.fields)
 
     def run(batches):
         for whole in batches:
-            for b in support.sub_batches(whole, text):
-                texts = b.column(text).to_pylist()
+            for b in support.sub_batches(whole, own):
+                texts = b.column(own).to_pylist()
                 spans = b.column("spans_")
                 if spans.null_count < len(spans):
-                    scan = Scan(b.column(text))
+                    scan = Scan(b.column(own))
                     for r, s in enumerate(spans.to_pylist()):
                         if s:
                             keep = _kept(scan, r, np.array(s, np.int64))
-                            own = texts[r].encode().split()
-                            texts[r] = b" ".join(w for w, k in zip(own, keep.tolist()) if k).decode()
-                yield pa.RecordBatch.from_arrays([pa.array(texts, pa.string()) if n == text else b.column(n) for n in schema.names], names=schema.names)
+                            words = texts[r].encode().split()
+                            texts[r] = b" ".join(w for w, k in zip(words, keep.tolist()) if k).decode()
+                yield pa.RecordBatch.from_arrays([pa.array(texts, pa.string()) if n == own else b.column(n) for n in schema.names], names=schema.names)
 
-    return _joined(docs, text, id_col, spans).mapInArrow(run, schema)
+    return _joined(inner, own, id_, spans).mapInArrow(run, schema).toDF(*names)
 
 
 DIGEST = "doc_id long, n_words long, n_removed long, kept_sha256 string"
