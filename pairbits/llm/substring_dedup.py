@@ -12,7 +12,8 @@ starts anywhere else.  Every word that a repeating window covers is removed.
    shared folder, which is how shards are broadcast: workers memory-map them.
 3. Streaming.  Stretches of documents go to the shard that can hold them (salted, so that a popular
    shard is read by many tasks), run through its automaton, and give matching statistics; where the
-   match reaches the window's length, the matched words form a span.  Spans are united per document.
+   match reaches the window's length, the matched words form a span.  Spans are united per document
+   and looked up in a last pass over the texts, so texts are never shuffled.
 
 All counts are hash aggregations with map-side combining; no group of copies is ever gathered.
 
@@ -28,6 +29,7 @@ import os
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -38,13 +40,20 @@ WINDOW, ANCHOR = 35, 18
 SHARD_WINDOWS, SALTS, BLOCK_BITS = 200_000, 8, 16
 
 
-class Scan:
-    """Words, hashes, windows and anchors of a column of texts."""
+class Words:
+    """Word hashes of a column of texts."""
+
+    def __init__(self, column):
+        raw, offsets = wordscan.text_buffers(column)
+        starts, ends, self.first = wordscan.scan_words(raw, offsets)
+        self.words = wordscan.hash_words(raw, starts, ends)
+
+
+class Scan(Words):
+    """Words, windows and anchors of a column of texts."""
 
     def __init__(self, column, window: int = WINDOW, anchor: int = ANCHOR):
-        self.raw, offsets = wordscan.text_buffers(column)
-        self.starts, self.ends, self.first = wordscan.scan_words(self.raw, offsets)
-        self.words = wordscan.hash_words(self.raw, self.starts, self.ends)
+        super().__init__(column)
         self.window = window
         self.runs = wordscan.hash_runs(self.words, anchor)
         self.span = window - anchor + 1
@@ -213,7 +222,7 @@ def _stretches(at: np.ndarray, group: np.ndarray, window: int):
 SPANS = "doc_id long, print_ long, spans_ array<long>"
 
 
-def _print(scan: Scan) -> np.ndarray:
+def _print(scan: Words) -> np.ndarray:
     """A fingerprint of each text (its bytes' word hashes in order), to keep equal ids apart."""
     out = np.zeros(len(scan.first) - 1, np.uint64)
     weights = wordscan.mix64(np.arange(len(scan.words), dtype=np.uint64) - scan.first[:-1].astype(np.uint64)[np.repeat(np.arange(len(out)), np.diff(scan.first))]) if len(scan.words) else None
@@ -331,7 +340,7 @@ def repeated_spans(docs: DataFrame, id_col: str = "doc_id", text: str = "text",
             shard = b.column("shard").to_numpy()
             words = b.column("words")
             flat = words.flatten().to_numpy(zero_copy_only=False).view(np.uint64)
-            offsets = np.concatenate(([0], np.cumsum(np.asarray(pa.compute.list_value_length(words), np.int64))))
+            offsets = np.concatenate(([0], np.cumsum(np.asarray(pc.list_value_length(words), np.int64))))
             begin = b.column("begin").to_numpy()
             spans: list[list[int]] = [[] for _ in range(b.num_rows)]
             cut = np.flatnonzero(np.diff(shard)) + 1
@@ -363,7 +372,7 @@ def repeated_spans(docs: DataFrame, id_col: str = "doc_id", text: str = "text",
     return moved.mapInArrow(stream, SPANS)
 
 
-def _kept(scan: Scan, r: int, spans) -> np.ndarray:
+def _kept(scan: Words, r: int, spans) -> np.ndarray:
     lo, hi = int(scan.first[r]), int(scan.first[r + 1])
     keep = np.ones(hi - lo, np.bool_)
     if spans is not None and len(spans):
@@ -374,18 +383,61 @@ def _kept(scan: Scan, r: int, spans) -> np.ndarray:
     return keep
 
 
-def _joined(docs: DataFrame, text: str, id_col: str, spans: DataFrame) -> DataFrame:
-    """docs with a column of spans, joined by id and fingerprint."""
+class SpanStore:
+    """Spans by document, memory-mapped: sorted document keys, a second hash that confirms a hit, and
+    offsets into one flat array, per file of keys with equal top bits."""
 
-    def prints(batches):
-        for whole in batches:
-            for b in support.sub_batches(whole, text):
-                p = _print(Scan(b.column(text)))
-                yield pa.RecordBatch.from_arrays([*b.columns, pa.array(p)], names=[*b.schema.names, "print_"])
+    def __init__(self, folder: str, bits: int):
+        self.store = support.HashStore(folder, bits, ("check", "begin", "size"))
+
+    @staticmethod
+    def keys(doc_id: np.ndarray, prints: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        ids, p = doc_id.astype(np.int64).view(np.uint64), prints.astype(np.int64).view(np.uint64)
+        return wordscan.mix64(p ^ wordscan.mix64(ids + np.uint64(1))), wordscan.mix64(wordscan.mix64(p + np.uint64(5)) + ids)
+
+    def write(self, part: int, keys, check, spans: list) -> None:
+        sizes = np.array([len(x) for x in spans], np.int64)
+        support.atomic_save(self.store.file(part, "flat"), np.array([v for x in spans for v in x], np.int64))
+        self.store.write(part, keys, check=check, begin=np.cumsum(sizes) - sizes, size=sizes)
+
+    def spans(self, doc_id: np.ndarray, prints: np.ndarray) -> list:
+        """Per document its flat [from, to) bounds, or None."""
+        keys, check = self.keys(doc_id, prints)
+        found, v = self.store.probe(keys)
+        out: list = [None] * len(keys)
+        parts = self.store.part_of(keys)
+        for i in np.flatnonzero(found & (v["check"].astype(np.uint64) == check)).tolist():
+            flat = np.load(self.store.file(int(parts[i]), "flat"), mmap_mode="r")
+            out[i] = np.array(flat[int(v["begin"][i]) : int(v["begin"][i] + v["size"][i])])
+        return out
+
+
+def span_store(spans: DataFrame) -> SpanStore:
+    """Unites the spans of each document and writes them for the last pass, so that no text is
+    shuffled."""
+    spark = spans.sparkSession
+    united = support.checkpointed(spans.where(F.size("spans_") > 0).groupBy("doc_id", "print_").agg(F.flatten(F.collect_set("spans_")).alias("spans_")), "spans")
+    store = SpanStore(support.mounted(support.shared_dir(spark, "span-store")), support.bits_for(united.count(), 200_000))
+    bits = store.store.bits
+
+    def keyed(batches):
+        for b in batches:
+            keys, check = SpanStore.keys(b.column("doc_id").fill_null(0).to_numpy(), b.column("print_").to_numpy())
+            part = store.store.part_of(keys)
+            yield pa.RecordBatch.from_arrays([pa.array(part), pa.array(keys.view(np.int64)), pa.array(check.view(np.int64)), b.column("spans_")], names=["part", "key", "check", "spans_"])
+
+    def save(batches):
+        held: dict[int, list] = {}
+        for b in batches:
+            for p, k, c, x in zip(b.column("part").to_pylist(), b.column("key").to_pylist(), b.column("check").to_pylist(), b.column("spans_").to_pylist()):
+                held.setdefault(p, []).append((k, c, x))
+        for p, rows in held.items():
+            store.write(p, np.array([r[0] for r in rows], np.int64).view(np.uint64), np.array([r[1] for r in rows], np.int64).view(np.uint64), [r[2] for r in rows])
+        yield pa.RecordBatch.from_arrays([pa.array([len(held)], pa.int64())], names=["files"])
 
-    every = docs.mapInArrow(prints, T.StructType(docs.schema.fields + [T.StructField("print_", T.LongType())]))
-    united = spans.groupBy("doc_id", "print_").agg(F.flatten(F.collect_list("spans_")).alias("spans_")).withColumnRenamed("doc_id", "id_").withColumnRenamed("print_", "p_")
-    return every.join(united, F.col(id_col).cast("long").eqNullSafe(F.col("id_")) & (F.col("print_") == F.col("p_")), "left").drop("id_", "p_", "print_")
+    rows = united.mapInArrow(keyed, "part long, key long, check long, spans_ array<long>")
+    rows.repartition(1 << bits, "part").mapInArrow(save, "files long").agg(F.sum("files")).collect()
+    return store
 
 
 def remove(docs: DataFrame, id_col: str = "doc_id", text: str = "text", **options) -> DataFrame:
@@ -394,24 +446,21 @@ def remove(docs: DataFrame, id_col: str = "doc_id", text: str = "text", **option
     names = docs.columns
     inner = docs.toDF(*[f"c{i}" for i in range(len(names))])
     own, id_ = f"c{names.index(text)}", f"c{names.index(id_col)}"
-    spans = repeated_spans(inner, id_, own, **options)
+    store = span_store(repeated_spans(inner, id_, own, **options))
     schema = T.StructType(inner.schema.fields)
 
     def run(batches):
         for whole in batches:
             for b in support.sub_batches(whole, own):
                 texts = b.column(own).to_pylist()
-                spans = b.column("spans_")
-                if spans.null_count < len(spans):
-                    scan = Scan(b.column(own))
-                    for r, s in enumerate(spans.to_pylist()):
-                        if s:
-                            keep = _kept(scan, r, np.array(s, np.int64))
-                            words = texts[r].encode().split()
-                            texts[r] = b" ".join(w for w, k in zip(words, keep.tolist()) if k).decode()
+                words = Words(b.column(own))
+                for r, s in enumerate(store.spans(b.column(id_).cast(pa.int64()).fill_null(0).to_numpy(), _print(words))):
+                    if s is not None:
+                        keep = _kept(words, r, s).tolist()
+                        texts[r] = b" ".join(w for w, k in zip(texts[r].encode().split(), keep) if k).decode()
                 yield pa.RecordBatch.from_arrays([pa.array(texts, pa.string()) if n == own else b.column(n) for n in schema.names], names=schema.names)
 
-    return _joined(inner, own, id_, spans).mapInArrow(run, schema).toDF(*names)
+    return inner.mapInArrow(run, schema).toDF(*names)
 
 
 DIGEST = "doc_id long, n_words long, n_removed long, kept_sha256 string"
@@ -420,22 +469,21 @@ DIGEST = "doc_id long, n_words long, n_removed long, kept_sha256 string"
 def digest(docs: DataFrame, id_col: str = "doc_id", text: str = "text", **options) -> DataFrame:
     """Per row: words, removed words, and the digest of the kept words joined by one space."""
     narrow = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text).alias("text_"))
-    spans = repeated_spans(narrow, "doc_id", "text_", **options)
+    store = span_store(repeated_spans(narrow, "doc_id", "text_", **options))
 
     def run(batches):
         for whole in batches:
             for b in support.sub_batches(whole, "text_"):
-                scan = Scan(b.column("text_"))
-                texts, spans = b.column("text_").to_pylist(), b.column("spans_").to_pylist()
+                words = Words(b.column("text_"))
                 total, gone, digests = [], [], []
-                for r, (t, s) in enumerate(zip(texts, spans)):
+                spans = store.spans(b.column("doc_id").fill_null(0).to_numpy(), _print(words))
+                for r, (t, s) in enumerate(zip(b.column("text_").to_pylist(), spans)):
                     own = (t or "").encode().split()
-                    keep = _kept(scan, r, np.array(s or [], np.int64))
-                    if s:
-                        own = [w for w, k in zip(own, keep.tolist()) if k]
-                    total.append(len(keep))
-                    gone.append(len(keep) - len(own))
+                    total.append(len(own))
+                    if s is not None:
+                        own = [w for w, k in zip(own, _kept(words, r, s).tolist()) if k]
+                    gone.append(total[-1] - len(own))
                     digests.append(hashlib.sha256(b" ".join(own)).hexdigest())
                 yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(total, pa.int64()), pa.array(gone, pa.int64()), pa.array(digests, pa.string())], names=["doc_id", "n_words", "n_removed", "kept_sha256"])
 
-    return _joined(narrow, "text_", "doc_id", spans).mapInArrow(run, DIGEST)
+    return narrow.mapInArrow(run, DIGEST)
