@@ -65,36 +65,39 @@ def slices(coded: DataFrame, m: int, limit: int = PLAN_CODES):
         yield coded if n == 1 else coded.where(F.pmod(F.xxhash64("rid"), F.lit(n)) == k)
 
 
-def touched(dense: DataFrame, sparse: DataFrame | None, plan: products.ProductPlan, alive: DataFrame | None = None) -> DataFrame:
-    """Vectors of a plan's leaves, one row per (attr, code, chunk): bits or a short list of rids; live
-    positions of a chunk are the row with attr -1. Leaves are batch metadata, bounded by PLAN_CODES."""
+def touched(dense: DataFrame, sparse: DataFrame | None, plan: products.ProductPlan, alive: DataFrame | None = None, dead: DataFrame | None = None) -> DataFrame:
+    """Vectors of a plan's leaves, one or more rows per (attr, code, chunk): bits or a short list of
+    rids. Live positions of a chunk are its row with attr -1, deleted ones those with attr -2. Leaves
+    are batch metadata, bounded by PLAN_CODES."""
     spark = dense.sparkSession
-    wanted = F.broadcast(spark.createDataFrame([(int(a), int(c)) for a, c in plan.leaves] or [(-2, 0)], "attr int, code long"))
+    wanted = F.broadcast(spark.createDataFrame([(int(a), int(c)) for a, c in plan.leaves] or [(-3, 0)], "attr int, code long"))
     none_bits, none_rids = F.lit(None).cast("binary").alias("bits"), F.lit(None).cast("array<long>").alias("rids")
     out = dense.join(wanted, ["attr", "code"]).select("attr", "code", "chunk", "bits", none_rids)
     if sparse is not None:
         out = out.unionByName(sparse.join(wanted, ["attr", "code"]).select("attr", "code", "chunk", none_bits, "rids"))
-    if alive is not None:
-        out = out.unionByName(alive.select(F.lit(-1).alias("attr"), F.lit(0).cast("long").alias("code"), "chunk", "bits", none_rids))
+    for sign, marks in ((-1, alive), (-2, dead)):
+        if marks is not None:
+            out = out.unionByName(marks.select(F.lit(sign).alias("attr"), F.lit(0).cast("long").alias("code"), "chunk", "bits", none_rids))
     return out
 
 
 def _chunk_vectors(table: pa.Table):
-    found, alive = {}, None
+    found, marks = {}, {}
     for attr, code, bits, rids in zip(*(table.column(c).to_pylist() for c in ("attr", "code", "bits", "rids"))):
         if bits is not None:
             v = np.unpackbits(np.frombuffer(bits, np.uint8), bitorder="little").astype(np.bool_)
         else:
             v = np.zeros(vectors.CHUNK, np.bool_)
             v[(np.array(rids, np.int64) - 1) % vectors.CHUNK] = True
-        if attr == -1:
-            alive = v
-        else:
-            found[attr, code] = v
+        where, key = (marks, attr) if attr < 0 else (found, (attr, code))
+        where[key] = where[key] | v if key in where else v  # parts appended by later batches
+    alive = marks.get(-1)
+    if -2 in marks:
+        alive = ~marks[-2] if alive is None else alive & ~marks[-2]
     return found, alive
 
 
-def index_delta(dense: DataFrame, sparse: DataFrame | None, batch: dict[int, tuple[int, ...]], spec: RelationSpec, strategy: str = "greedy", alive: DataFrame | None = None, per_tuple: bool = False) -> DataFrame:
+def index_delta(dense: DataFrame, sparse: DataFrame | None, batch: dict[int, tuple[int, ...]], spec: RelationSpec, strategy: str = "greedy", alive: DataFrame | None = None, per_tuple: bool = False, dead: DataFrame | None = None) -> DataFrame:
     """Evidence of batch rows against the indexed relation (which holds none of them): touched vectors
     meet per chunk, the shared plan runs there, and partial histograms are summed."""
     m = spec.m
@@ -117,7 +120,7 @@ def index_delta(dense: DataFrame, sparse: DataFrame | None, batch: dict[int, tup
         return evidence.histogram_batch(*masks.unique_rows(np.concatenate([r for r, _ in parts]), np.concatenate([c for _, c in parts])), m)
 
     schema = ("t long, " if per_tuple else "") + evidence.ROWS
-    partial = touched(dense, sparse, plan, alive).groupBy("chunk").applyInArrow(run, schema)
+    partial = touched(dense, sparse, plan, alive, dead).groupBy("chunk").applyInArrow(run, schema)
     return evidence.fold_words(partial, m, *(["t"] if per_tuple else []))
 
 
@@ -160,7 +163,7 @@ def postings_delta(coded_old: DataFrame, coded_batch: DataFrame, spec: RelationS
     return evidence.folded(pairs, spec.m)
 
 
-def delta_by_index(coded_rest: DataFrame, coded_batch: DataFrame, spec: RelationSpec, strategy: str = "greedy", path: str = "bitmaps", dense_min: int = 64, dense: DataFrame | None = None, sparse: DataFrame | None = None, alive: DataFrame | None = None) -> DataFrame:
+def delta_by_index(coded_rest: DataFrame, coded_batch: DataFrame, spec: RelationSpec, strategy: str = "greedy", path: str = "bitmaps", dense_min: int = 64, dense: DataFrame | None = None, sparse: DataFrame | None = None, alive: DataFrame | None = None, dead: DataFrame | None = None) -> DataFrame:
     """Delta of a batch against the rows that are there without it (inserts: the old relation; deletes:
     the rows that stay). path: 'bitmaps' (rare values as short lists), or 'postings'."""
     inner = evidence.evidence_tiles(None, spec, coded=coded_batch)
@@ -173,7 +176,7 @@ def delta_by_index(coded_rest: DataFrame, coded_batch: DataFrame, spec: Relation
     for part in slices(coded_batch, spec.m):
         codes = batch_codes(part)
         if codes:
-            out = out.unionByName(index_delta(dense, sparse, codes, spec, strategy, alive))
+            out = out.unionByName(index_delta(dense, sparse, codes, spec, strategy, alive, dead=dead))
     return out.groupBy("mask").agg(F.sum("occ").alias("occ"))
 
 

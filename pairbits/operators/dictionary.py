@@ -54,3 +54,28 @@ def shrink_dictionary(dictionary: DataFrame, batch: DataFrame, spec: RelationSpe
 
 def prune_empty(dictionary: DataFrame) -> DataFrame:
     return dictionary.where("freq > 0")
+
+
+# --- append-only form: a dictionary as signed parts ------------------------------------------------
+
+
+def settled(parts: DataFrame) -> DataFrame:
+    """One row per (attr, value) with summed frequencies; emptied values go."""
+    out = parts.groupBy("attr", "value").agg(F.min("code").alias("code"), F.sum("freq").alias("freq"))
+    return prune_empty(out).select("attr", "value", "code", "freq")
+
+
+def lookup(parts: DataFrame, batch: DataFrame, spec: RelationSpec, next_code: dict[int, int]) -> DataFrame:
+    """(attr, value, code, freq) of a batch's values only, freq counting the batch: known values keep
+    their codes, unseen ones get the next codes of their attribute. The dictionary is scanned once with
+    the batch's values broadcast; it is not rewritten."""
+    seen = long_form(batch, spec).groupBy("attr", "value").agg(F.count(F.lit(1)).alias("freq"), F.min("rid").alias("first_"))
+    b = F.broadcast(seen.select(F.col("attr").alias("a_"), F.col("value").alias("v_")))
+    known = parts.join(b, (F.col("attr") == F.col("a_")) & F.col("value").eqNullSafe(F.col("v_")), "left_semi").groupBy("attr", "value").agg(F.min("code").alias("code"))
+    k = known.select(F.col("attr").alias("a_"), F.col("value").alias("v_"), "code")
+    same = (F.col("attr") == F.col("a_")) & F.col("value").eqNullSafe(F.col("v_"))
+    both = seen.join(k, same, "left").select("attr", "value", "code", "freq", "first_")
+    old = both.where("code IS NOT NULL").select("attr", "value", "code", F.col("freq").cast("long").alias("freq"))
+    top = parts.sparkSession.createDataFrame([(a, c) for a, c in next_code.items()] or [(-1, 0)], "attr int, next_ long")
+    new = _numbered(both.where("code IS NULL").select("attr", "value", "freq", "first_"), top)
+    return old.unionByName(new)

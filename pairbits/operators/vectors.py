@@ -104,6 +104,11 @@ def alive_bitmaps(coded: DataFrame) -> DataFrame:
     return coded.groupBy(chunk_of(F.col("rid")).alias("chunk")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("rid")).alias("bits"))
 
 
+def dead_bitmaps(gone: DataFrame) -> DataFrame:
+    """(chunk, bits) of deleted rows: what a batch appends, whatever the relation's size."""
+    return gone.groupBy(chunk_of(F.col("rid")).alias("chunk")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("rid")).alias("bits"))
+
+
 def compact(coded: DataFrame) -> DataFrame:
     """Renumbers positions so that chunks are dense again, keeping their order; chunk counts (one row
     per chunk) are summed in a frame."""

@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators import delta, dictionary, multiset, vectors
-from ..operators.relation import RelationSpec, encode
+from ..operators.relation import RelationSpec, encode, with_positions
 
 
 def shared_root(spark: SparkSession) -> str:
@@ -30,25 +30,45 @@ def checkpointed(df: DataFrame, name: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+#: Batches after which the appended parts of a state are rewritten as one.
+COMPACT_EVERY = 16
+#: Values rarer than this in a chunk are kept as short lists of rows.
+DENSE_MIN = 64
+
+
 @dataclass(frozen=True)
 class State:
-    """rows (rid, attributes), dictionary, coded (rid, codes), evidence (mask, occ), n rows, version
-    (the batch id it stands for)."""
+    """rows (rid, attributes), dictionary parts (attr, value, code, signed freq), coded (rid, codes),
+    vector index (dense bitmaps, sparse lists, bitmaps of deleted rows), evidence (mask, occ), number of
+    rows, last position, next code per attribute, and version (the batch id it stands for).
+
+    A batch appends its own parts to each table and never rewrites what is there; only the evidence is
+    written whole. Every COMPACT_EVERY batches the parts become one again."""
 
     spec: RelationSpec
     rows: DataFrame
     dictionary: DataFrame
     coded: DataFrame
+    dense: DataFrame
+    sparse: DataFrame
+    dead: DataFrame | None
     evidence: DataFrame
     n: int
     top: int
+    next_code: dict[int, int]
     version: int = 0
     folder: str = ""
+    parts: int = 0
 
     @property
     def m(self) -> int:
         return self.spec.m
 
+    @property
+    def words(self) -> DataFrame:
+        """The dictionary with one row per value."""
+        return dictionary.settled(self.dictionary)
+
 
 def _saved(df: DataFrame, folder: str, table: str, version: int) -> DataFrame:
     path = f"{folder}/{table}/v={version}"
@@ -56,6 +76,15 @@ def _saved(df: DataFrame, folder: str, table: str, version: int) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def _index(coded: DataFrame, folder: str, version: int) -> tuple[DataFrame, DataFrame]:
+    dense = _saved(vectors.value_vectors(coded, DENSE_MIN).select("attr", "code", "chunk", "bits"), folder, "dense", version)
+    return dense, _saved(vectors.sparse_postings(coded, DENSE_MIN), folder, "sparse", version)
+
+
+def _next_codes(words: DataFrame) -> dict[int, int]:
+    return {r[0]: r[1] + 1 for r in words.groupBy("attr").agg(F.max("code")).collect()}  # one row per attribute
+
+
 def create(rows: DataFrame, spec: RelationSpec, evidence: DataFrame | None = None, folder: str | None = None) -> State:
     """First version; rows have `rid`. The evidence is built by the planner's choice if not given."""
     from ..plans import planner
@@ -66,8 +95,9 @@ def create(rows: DataFrame, spec: RelationSpec, evidence: DataFrame | None = Non
     coded = _saved(encode(rows, words, spec), folder, "coded", 0)
     ev = evidence if evidence is not None else planner.build(rows, spec, coded=coded)
     ev = _saved(ev, folder, "evidence", 0)
+    dense, sparse = _index(coded, folder, 0)
     n, top = rows.agg(F.count(F.lit(1)), F.coalesce(F.max("rid"), F.lit(0))).first()
-    return State(spec, rows, words, coded, ev, n, top, 0, folder)
+    return State(spec, rows, words, coded, dense, sparse, None, ev, n, top, _next_codes(words), 0, folder)
 
 
 def prepare_deletes(state: State, deletes: DataFrame) -> DataFrame:
@@ -96,44 +126,61 @@ def prepare_deletes(state: State, deletes: DataFrame) -> DataFrame:
     return found
 
 
-def apply_batch(state: State, deletes: DataFrame | None = None, inserts: DataFrame | None = None, version: int | None = None, order: str = "delete_first", strategy: str = "greedy", path: str = "bitmaps", dense_min: int = 64) -> State:
-    """Next state after a batch. Inserts get new positions after the last one. A batch id that is not
+def apply_batch(state: State, deletes: DataFrame | None = None, inserts: DataFrame | None = None, version: int | None = None, order: str = "delete_first", strategy: str = "greedy", path: str = "bitmaps") -> State:
+    """Next state after a batch; the batch is small beside the relation (see planner). Inserts get new
+    positions after the last one. A batch id that is not
     above the state's version is a replay and changes nothing. Either order gives the same evidence."""
-    from ..operators.relation import with_positions
-
     version = state.version + 1 if version is None else version
     if version <= state.version:
         return state
     if order == "insert_first" and deletes is not None and inserts is not None:
         half = replace(state, folder=f"{state.folder}/half-{version}")  # its own tables, so that no version is read and replaced at once
-        middle = apply_batch(half, None, inserts, version, strategy=strategy, path=path, dense_min=dense_min)
-        return apply_batch(replace(middle, version=version - 1, folder=state.folder), deletes, None, version, strategy=strategy, path=path, dense_min=dense_min)
-    spec, words, coded, rows = state.spec, state.dictionary, state.coded, state.rows
+        middle = apply_batch(half, None, inserts, version, strategy=strategy, path=path)
+        return apply_batch(replace(middle, version=version - 1, folder=state.folder), deletes, None, version, strategy=strategy, path=path)
+    spec = state.spec
     empty = state.evidence.limit(0)
-    minus, plus, n, top = empty, empty, state.n, state.top
+    minus, plus, out = empty, empty, state
+    change = lambda coded, batch, st: delta.delta_by_index(coded, batch, spec, strategy, path, dense=st.dense, sparse=st.sparse, dead=st.dead)
     if deletes is not None:
         gone = prepare_deletes(state, deletes)
-        gone_coded = checkpointed(coded.join(gone.select("rid"), "rid", "left_semi"), "gone")
-        coded = coded.join(gone.select("rid"), "rid", "left_anti")
-        rows = rows.join(gone.select("rid"), "rid", "left_anti")
-        minus = delta.delete_delta_index(coded, gone_coded, spec, strategy, path, dense_min)
-        words = dictionary.shrink_dictionary(words, gone, spec, prune=False)
-        n -= gone.count()
+        ids = F.broadcast(gone.select("rid"))  # a batch
+        gone_coded = checkpointed(out.coded.join(ids, "rid", "left_semi"), "gone")
+        less = dictionary.lookup(out.dictionary, gone, spec, out.next_code).withColumn("freq", -F.col("freq"))
+        less = _saved(less, state.folder, "dictionary-less", version)
+        dead = _saved(vectors.dead_bitmaps(gone), state.folder, "dead", version)
+        out = replace(
+            out, rows=out.rows.join(ids, "rid", "left_anti"), coded=out.coded.join(ids, "rid", "left_anti"), dictionary=out.dictionary.unionByName(less), dead=dead if out.dead is None else out.dead.unionByName(dead), n=out.n - gone.count()
+        )
+        minus = change(out.coded, gone_coded, out)
     if inserts is not None:
         spec.check(inserts)
-        new = inserts.select(*spec.attrs) if "rid" not in inserts.columns else inserts.select("rid", *spec.attrs)
-        new = checkpointed(new if "rid" in new.columns else with_positions(new, RelationSpec(spec.name, spec.attrs), top + 1), "inserts")
-        words = dictionary.extend_dictionary(words, new, spec)
-        words = _saved(dictionary.prune_empty(words), state.folder, "dictionary", version)
-        new_coded = checkpointed(encode(new, words, spec), "new")
-        plus = delta.insert_delta_index(coded, new_coded, spec, strategy, path, dense_min)
-        coded, rows = coded.unionByName(new_coded), rows.unionByName(new.select(*rows.columns))
-        more, high = new.agg(F.count(F.lit(1)), F.max("rid")).first()
-        n, top = n + more, max(top, high or 0)
-    else:
-        words = _saved(dictionary.prune_empty(words), state.folder, "dictionary", version)
+        if "rid" in inserts.columns:
+            new = inserts.select("rid", *spec.attrs)
+        else:
+            new = with_positions(inserts.select(*spec.attrs), RelationSpec(spec.name, spec.attrs), out.top + 1).select("rid", *spec.attrs)
+        new = _saved(new, state.folder, "rows", version)
+        more = _saved(dictionary.lookup(out.dictionary, new, spec, out.next_code), state.folder, "dictionary", version)
+        new_coded = _saved(encode(new, more, spec), state.folder, "coded", version)
+        plus = change(out.coded, new_coded, out)
+        dense, sparse = _index(new_coded, state.folder, version)
+        count, high = new.agg(F.count(F.lit(1)), F.max("rid")).first()
+        codes = out.next_code | {a: max(c, out.next_code.get(a, 0)) for a, c in _next_codes(more).items()}
+        out = replace(
+            out, rows=out.rows.unionByName(new), coded=out.coded.unionByName(new_coded), dictionary=out.dictionary.unionByName(more), dense=out.dense.unionByName(dense), sparse=out.sparse.unionByName(sparse), n=out.n + count,
+            top=max(out.top, high or 0), next_code=codes,
+        )
     ev = _saved(multiset.merge_evidence(state.evidence, plus, minus), state.folder, "evidence", version)
-    return State(spec, _saved(rows, state.folder, "rows", version), words, _saved(coded, state.folder, "coded", version), ev, n, top, version, state.folder)
+    out = replace(out, evidence=ev, version=version, parts=out.parts + 1)
+    return rewritten(out) if out.parts >= COMPACT_EVERY else out
+
+
+def rewritten(state: State) -> State:
+    """The same version with each table in one part; deleted rows and emptied values are gone from
+    the index and the dictionary. Positions stay."""
+    folder = f"{state.folder}/whole-{state.version}"
+    coded = _saved(state.coded, folder, "coded", state.version)
+    dense, sparse = _index(coded, folder, state.version)
+    return replace(state, rows=_saved(state.rows, folder, "rows", state.version), coded=coded, dictionary=_saved(state.words, folder, "dictionary", state.version), dense=dense, sparse=sparse, dead=None, parts=0)
 
 
 def read_version(spark: SparkSession, folder: str, table: str, version: int) -> DataFrame:
@@ -151,11 +198,14 @@ def delta_agree_sets(state: State, since: int) -> DataFrame:
 
 def compacted(state: State) -> State:
     """The state with positions renumbered without gaps (same version)."""
+    folder = f"{state.folder}/compact-{state.version}"
     order = checkpointed(vectors.compact(state.coded.select("rid", "codes").withColumn("old_", F.col("rid"))), "compact")
     names = order.select(F.col("old_").alias("rid"), F.col("rid").alias("new_"))
     rows = state.rows.join(names, "rid").drop("rid").withColumnRenamed("new_", "rid").select(*state.rows.columns)
     top = order.agg(F.coalesce(F.max("rid"), F.lit(0))).first()[0]
-    return replace(state, rows=checkpointed(rows, "rows"), coded=order.select("rid", "codes"), top=top)
+    coded = _saved(order.select("rid", "codes"), folder, "coded", state.version)
+    dense, sparse = _index(coded, folder, state.version)
+    return replace(state, rows=_saved(rows, folder, "rows", state.version), coded=coded, dictionary=_saved(state.words, folder, "dictionary", state.version), dense=dense, sparse=sparse, dead=None, top=top, parts=0)
 
 
 def register_views(state: State, fds: DataFrame | None = None, history: DataFrame | None = None) -> None:
@@ -166,7 +216,7 @@ def register_views(state: State, fds: DataFrame | None = None, history: DataFram
     tree.tree_build(state.evidence, state.m).createOrReplaceTempView("pb_tree")
     vectors.value_vectors(state.coded).createOrReplaceTempView("pb_vectors")
     vectors.postings(state.coded).createOrReplaceTempView("pb_postings")
-    state.dictionary.createOrReplaceTempView("pb_dictionary")
+    state.words.createOrReplaceTempView("pb_dictionary")
     if fds is not None:
         fds.createOrReplaceTempView("pb_fds")
     if history is not None:
