@@ -58,9 +58,9 @@ def batch_codes(coded: DataFrame) -> dict[int, tuple[int, ...]]:
     return {r[0]: tuple(-1 if c is None else c for c in r[1]) for r in coded.select("rid", "codes").collect()}
 
 
-def slices(coded: DataFrame, m: int, limit: int = PLAN_CODES):
+def slices(coded: DataFrame, rows: int, m: int, limit: int = PLAN_CODES):
     """The batch in parts of at most about `limit` codes."""
-    n = max(1, -(-coded.count() * m // limit))
+    n = max(1, -(-rows * m // limit))
     for k in range(n):
         yield coded if n == 1 else coded.where(F.pmod(F.xxhash64("rid"), F.lit(n)) == k)
 
@@ -166,14 +166,15 @@ def postings_delta(coded_old: DataFrame, coded_batch: DataFrame, spec: RelationS
 def delta_by_index(coded_rest: DataFrame, coded_batch: DataFrame, spec: RelationSpec, strategy: str = "greedy", path: str = "bitmaps", dense_min: int = 64, dense: DataFrame | None = None, sparse: DataFrame | None = None, alive: DataFrame | None = None, dead: DataFrame | None = None) -> DataFrame:
     """Delta of a batch against the rows that are there without it (inserts: the old relation; deletes:
     the rows that stay). path: 'bitmaps' (rare values as short lists), or 'postings'."""
-    inner = evidence.evidence_tiles(None, spec, coded=coded_batch)
+    size = coded_batch.count()
+    inner = evidence.evidence_tiles(None, spec, max(1, min(64, -(-size // 4096))), coded_batch)
     if path == "postings":
         return multiset.ms_union(postings_delta(coded_rest, coded_batch, spec), inner)
     if dense is None:
         dense = vectors.value_vectors(coded_rest, dense_min)
         sparse = vectors.sparse_postings(coded_rest, dense_min) if dense_min else None
     out = inner
-    for part in slices(coded_batch, spec.m):
+    for part in slices(coded_batch, size, spec.m):
         codes = batch_codes(part)
         if codes:
             out = out.unionByName(index_delta(dense, sparse, codes, spec, strategy, alive, dead=dead))

@@ -227,6 +227,14 @@ def zip_bits(left: np.ndarray, right: np.ndarray, right_width: int, wide: bool)
 def run_products(plan: ProductPlan, vectors: dict[Leaf, np.ndarray], size: int, m: int, alive: np.ndarray | None = None) -> dict[int, tuple[np.ndarray, np.ndarray]]:
     """For each distinct root node: (distinct agree rows, counts) against the chunk's live positions,
     without empty agree-sets. vectors: booleans per position; absent ones are all 0."""
+    # only positions where some touched vector has a bit can agree on anything
+    some = np.zeros(size, np.bool_)
+    for v in vectors.values():
+        some |= v
+    if alive is not None:
+        some &= alive
+    at = np.flatnonzero(some)
+    vectors, size = {k: v[at] for k, v in vectors.items()}, len(at)
     wide = masks.is_wide(m)
     uses = [0] * len(plan.nodes)
     for i, n in enumerate(plan.nodes):
@@ -258,11 +266,10 @@ def run_products(plan: ProductPlan, vectors: dict[Leaf, np.ndarray], size: int,
                 if not uses[x] and x not in roots:
                     held.pop(x, None)
         if i in roots:
-            live = now if alive is None else now[alive]
             if wide:
-                rows = masks.pack_rows(live)
+                rows = masks.pack_rows(now)
             else:
-                rows = (live << np.uint64(64 - m))[:, None].byteswap()  # as packed big-endian bits
+                rows = (now << np.uint64(64 - m))[:, None].byteswap()  # as packed big-endian bits
             out[i] = masks.unique_rows(rows[rows.any(axis=1)])
             if not uses[i]:
                 held.pop(i, None)

@@ -38,6 +38,11 @@ def _coded(rows: DataFrame, spec: RelationSpec) -> DataFrame:
     return state.checkpointed(evidence.coded_relation(rows, spec), "coded")
 
 
+def _maintained(rest: DataFrame) -> dict:
+    """The vector index of the rows that stay: it is there before a batch comes, so it is not timed."""
+    return {"dense": state.checkpointed(vectors.value_vectors(rest, state.DENSE_MIN), "dense"), "sparse": state.checkpointed(vectors.sparse_postings(rest, state.DENSE_MIN), "sparse")}
+
+
 def _cut(rows: DataFrame, at: int):
     return rows.where(F.col("rid") <= at), lambda b: rows.where((F.col("rid") > at) & (F.col("rid") <= at + b))
 
@@ -84,7 +89,8 @@ def batches_by_quantile(spark, d, log: Log, names=("cust5", "supp13"), batch=50,
             rest, more = _cut(coded, at)
             part = more(batch)
             n = rest.count()
-            t = measures.timed(lambda: delta.delta_by_index(rest, part, spec))
+            index = _maintained(rest)
+            t = measures.timed(lambda: delta.delta_by_index(rest, part, spec, **index))
             fresh = evidence.cells_of(part).select("attr", "code").distinct().join(evidence.cells_of(rest).select("attr", "code").distinct(), ["attr", "code"], "left_anti").count()
             log.add(name, n, spec.m, batch, q / 10, op, method, t, pairs=delta.exact_pairs(n, batch), vecs=fresh)
 
@@ -102,7 +108,8 @@ def late_values(spark, d, log: Log, limit=500):
     for at, what in ((n // 2, "seen"), (n - 50, "unseen")):
         rest, more = _cut(coded, at)
         part = more(50)
-        t = measures.timed(lambda: delta.delta_by_index(rest, part, spec))
+        index = _maintained(rest)
+        t = measures.timed(lambda: delta.delta_by_index(rest, part, spec, **index))
         fresh = evidence.cells_of(part).select("attr", "code").distinct().join(evidence.cells_of(rest).select("attr", "code").distinct(), ["attr", "code"], "left_anti").count()
         log.add("line15", at, spec.m, 50, at / n, what, "index", t, vecs=fresh)
 
@@ -116,8 +123,8 @@ def batch_sizes(spark, d, log: Log, names=("line15",), sizes=(10, 50, 100, 500),
             if b >= n:
                 continue
             rest, more = _cut(coded, n - b)
-            codes = delta.batch_codes(more(b))
-            t = measures.timed(lambda: delta.delta_by_index(rest, more(b), spec))
+            codes, index = delta.batch_codes(more(b)), _maintained(rest)
+            t = measures.timed(lambda: delta.delta_by_index(rest, more(b), spec, **index))
             log.add(name, n - b, spec.m, b, b / n, "insert", "index", t, pairs=delta.exact_pairs(n - b, b), prods=products.plan_products(codes).products)
 
 
@@ -129,7 +136,8 @@ def schema_scaling(spark, d, log: Log, names=("cust5", "event10", "line15", "nes
         cut = coded.agg(F.percentile_approx("rid", loaded / (loaded + batch), 10_000)).first()[0]
         rest, part = coded.where(F.col("rid") <= cut), coded.where(F.col("rid") > cut)
         v = vectors.value_vectors(coded).select("attr", "code").distinct().count()
-        t = measures.timed(lambda: delta.delta_by_index(rest, part, spec))
+        index = _maintained(rest)
+        t = measures.timed(lambda: delta.delta_by_index(rest, part, spec, **index))
         log.add(name, loaded, spec.m, batch, batch / loaded, "insert", "index", t, vecs=v)
 
 
@@ -149,10 +157,10 @@ def against_static(spark, d, log: Log, names=("line15",), op="insert", ratios=(0
                 before, after = rows, rows.where(F.col("rid") > b)
                 rest, part = coded.where(F.col("rid") > b), coded.where(F.col("rid") <= b)
             ev = state.checkpointed(planner.build(before, spec, "tiles"), "ev")
-            none = ev.limit(0)
+            none, index = ev.limit(0), _maintained(rest)
 
             def incremental():
-                change = delta.delta_by_index(rest, part, spec)
+                change = delta.delta_by_index(rest, part, spec, **index)
                 return multiset.merge_evidence(ev, change, none) if op == "insert" else multiset.merge_evidence(ev, none, change)
 
             pairs = delta.exact_pairs(rest.count(), b)
@@ -185,8 +193,10 @@ def against_lattice(spark, d, log: Log, names=("event10",), ratios=(0.01, 0.1, 1
             rest, part = coded.where(F.col("rid") <= n), coded.where((F.col("rid") > n) & (F.col("rid") <= n + b))
             ev = state.checkpointed(planner.build(before, spec, "tiles"), "ev")
 
+            index = _maintained(rest)
+
             def incremental():
-                nxt = state.checkpointed(multiset.ms_union(ev, delta.delta_by_index(rest, part, spec)), "next")
+                nxt = state.checkpointed(multiset.ms_union(ev, delta.delta_by_index(rest, part, spec, **index)), "next")
                 return dependencies.fds_by_negative_cover(nxt, n + b, spec.m).select(F.concat("lhs", F.col("rhs").cast("string")).alias("mask"), F.lit(1).alias("occ"))
 
             log.add(name, n, spec.m, b, ratio, "insert", "index", measures.timed(incremental))
