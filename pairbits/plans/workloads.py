@@ -180,8 +180,10 @@ def against_static(spark, d, log: Log, names=("line15",), op="insert", ratios=(0
             log.add(name, n, spec.m, b, ratio, op, f"planner: {planner.maintain_or_rebuild(n, 0 if op == 'insert' else b, b if op == 'insert' else 0)}", measures.Timed("finished", 0.0, None))
 
 
-def against_lattice(spark, d, log: Log, names=("event10",), ratios=(0.01, 0.1, 1.0), limit=None, seconds=60.0, base=None):
-    """Both sides end at minimal FDs; the lattice baseline has a time limit and its outcome is kept."""
+def against_lattice(spark, d, log: Log, names=("event10",), ratios=(0.01, 0.1, 1.0), limit=None, seconds=60.0, base=None, derive=True):
+    """Both sides end at minimal FDs (derive=False: the index side ends at the agree-sets, as minimal
+    FDs of very wide relations are too many); the lattice baseline has a time limit and its outcome is
+    kept."""
     for name in names:
         rows, spec = _load(spark, d, name, limit)
         coded = _coded(rows, spec)
@@ -197,6 +199,8 @@ def against_lattice(spark, d, log: Log, names=("event10",), ratios=(0.01, 0.1, 1
 
             def incremental():
                 nxt = state.checkpointed(multiset.ms_union(ev, delta.delta_by_index(rest, part, spec, **index)), "next")
+                if not derive:
+                    return nxt
                 return dependencies.fds_by_negative_cover(nxt, n + b, spec.m).select(F.concat("lhs", F.col("rhs").cast("string")).alias("mask"), F.lit(1).alias("occ"))
 
             log.add(name, n, spec.m, b, ratio, "insert", "index", measures.timed(incremental))
@@ -297,7 +301,7 @@ WORKLOADS: dict[str, Callable] = {
     "W07": against_static,
     "W08": lambda s, d, log, names=("line15",), ratios=(0.01, 0.1, 0.5, 0.75), **k: against_static(s, d, log, names, "delete", ratios, **k),
     "W09": against_lattice,
-    "W10": lambda s, d, log, names=("nest109",), ratios=(0.01,), seconds=20.0, **k: against_lattice(s, d, log, names, ratios, seconds=seconds, **k),
+    "W10": lambda s, d, log, names=("nest109",), ratios=(0.01,), seconds=20.0, derive=False, **k: against_lattice(s, d, log, names, ratios, seconds=seconds, derive=derive, **k),
     "W11": delete_position_search,
     "W12": delete_most,
     "W13": tree_maintenance,
