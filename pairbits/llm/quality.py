@@ -57,23 +57,17 @@ class RuleEnsemble:
     weights: list[float] = field(default_factory=list)
     bias: float = 0.0
 
-    def column(self, stats: dict[str, Column]) -> Column:
-        """The score over statistics columns. They are bound once in a lambda, so that pushing a filter
-        on the score down never copies them into every rule."""
-
-        def formula(s: Column) -> Column:
-            total = F.lit(self.bias)
-            for rule, w in zip(self.rules, self.weights):
-                met = None
-                for i, least, bound in rule:
-                    c = s[self.names[i]]
-                    test = (c >= bound) if least else (c < bound)
-                    met = test if met is None else met & test
-                total = total + F.when(met, F.lit(w)).otherwise(F.lit(0.0))
-            return F.lit(1.0) / (F.lit(1.0) + F.exp(-total))
-
-        bound = F.array(F.struct(*[stats[n].alias(n) for n in self.names]))
-        return F.element_at(F.transform(bound, formula), 1)
+    def column(self, stats: Column) -> Column:
+        """The score over a struct of statistics."""
+        total = F.lit(self.bias)
+        for rule, w in zip(self.rules, self.weights):
+            met = None
+            for i, least, bound in rule:
+                c = stats[self.names[i]]
+                test = (c >= bound) if least else (c < bound)
+                met = test if met is None else met & test
+            total = total + F.when(met, F.lit(w)).otherwise(F.lit(0.0))
+        return F.lit(1.0) / (F.lit(1.0) + F.exp(-total))
 
     def score(self, x: np.ndarray) -> np.ndarray:
         total = np.full(len(x), self.bias)
@@ -189,4 +183,10 @@ def score(docs: DataFrame, model: RuleEnsemble, text: str = "text", out: str = "
     """Adds the score (0..1, higher: label 1 likelier); all other columns are kept. Column expressions
     only, no shuffle."""
     names = [n for n in docs.columns if n != out]
-    return docs.select(*names, model.column(statistics(F.col(text))).alias(out))
+    held = "stats"
+    while held in docs.columns:
+        held += "_"
+    # one-element arrays are exploded so that statistics and score are each computed once, in generated
+    # code: neither a projection nor a filter on the score copies what stands below a generator
+    stats = F.array(F.struct(*[c.alias(n) for n, c in statistics(F.col(text)).items()]))
+    return docs.select(*names, F.explode(stats).alias(held)).select(*names, F.explode(F.array(model.column(F.col(held)))).alias(out))
