@@ -38,14 +38,29 @@ class Checker:
         todo = sorted(set(sets) - self.counts.keys())
         m = self.spec.m
         cols = [F.coalesce(F.concat(F.lit("v"), canonical(F.col(f"`{a}`"), self.rows.schema[a].dataType)), F.lit("n")) for a in self.spec.attrs]
-        for lo in range(0, len(todo), SETS_PER_JOB):
+        jobs: list[list[int]] = []
+        union = 0
+        for t in todo:  # grouping ids have 64 bits: the sets of a job share at most 60 columns
+            if not jobs or len(jobs[-1]) >= SETS_PER_JOB or (union | t).bit_count() > 60:
+                jobs.append([])
+                union = 0
+            jobs[-1].append(t)
+            union |= t
+        full = (1 << m) - 1
+        for part in jobs:
             if self.deadline and time.time() > self.deadline:
                 raise TimeLimit
-            part = todo[lo : lo + SETS_PER_JOB]
-            base = self.rows.select(*[c.alias(f"v{k}") for k, c in enumerate(cols)])
-            groups = base.groupingSets([[F.col(f"v{k}") for k in range(m) if s >> (m - 1 - k) & 1] for s in part if s] or [[]], *[F.col(f"v{k}") for k in range(m)]).agg(F.grouping_id().alias("gid"))
-            full = (1 << m) - 1
-            got = {full & ~r[0]: r[1] for r in groups.groupBy("gid").count().collect()}
+            used = [k for k in range(m) if any(s >> (m - 1 - k) & 1 for s in part)]
+            if len(used) > 60:  # one set of very many columns
+                got = {part[0]: self.rows.select(*[cols[k].alias(f"v{k}") for k in used]).distinct().count()}
+            elif used:
+                base = self.rows.select(*[cols[k].alias(f"v{k}") for k in used])
+                groups = base.groupingSets([[F.col(f"v{k}") for k in used if s >> (m - 1 - k) & 1] for s in part if s], *[F.col(f"v{k}") for k in used]).agg(F.grouping_id().alias("gid"))
+                got = {}
+                for gid, n in groups.groupBy("gid").count().collect():
+                    got[sum(1 << (m - 1 - k) for i, k in enumerate(used) if not gid >> (len(used) - 1 - i) & 1) & full] = n
+            else:
+                got = {}
             for s in part:
                 self.counts[s] = got.get(s, 0) if s else 1
         self.validations += len(todo)
