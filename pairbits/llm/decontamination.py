@@ -32,6 +32,7 @@ from pyspark.sql import types as T
 from . import support, wordscan
 
 EDITS, MIN_WORDS, RECALL, SAMPLED, DRAWS = 0.2, 8, 0.99, 2, 4
+TRIALS, REPEATS = 512, 256
 BLOCK_CHARS = 8_000_000
 
 _SPLIT = np.ones(256, np.bool_)
@@ -129,38 +130,41 @@ class ItemIndex:
         return left
 
     def _plan(self, n, own, recall, sampled, rng):
-        """Repetitions until the measured chance of missing an item edited to the limit is below
-        1 - recall."""
+        """Repetitions until the measured chance of missing an item edited to the limit is at most
+        1 - recall; a key shared with another item does not count as finding it."""
         d = self.limit(n)
-        trials, edited = 64, []
-        for _ in range(trials):
-            w = self.words[own[rng.integers(len(own))]].tolist()
-            for _ in range(d):
-                i = int(rng.integers(len(w)))
-                kind = rng.integers(3)
+        trials, edited = TRIALS, []
+        picks = [own[k] for k in rng.integers(len(own), size=trials)]
+        for pick in picks:
+            w = self.words[pick].tolist()
+            places, kinds = rng.random(d).tolist(), rng.integers(3, size=d).tolist()
+            fresh = rng.integers(1 << 62, size=d + n).tolist()
+            for place, kind, new in zip(places, kinds, fresh):
+                i = int(place * len(w))
                 if kind == 0:
-                    w[i] = int(rng.integers(1 << 62))
+                    w[i] = new
                 elif kind == 1 and len(w) > 1:
                     del w[i]
                 else:
-                    w.insert(i, int(rng.integers(1 << 62)))
-            edited.append(np.array((w + [int(rng.integers(1 << 62)) for _ in range(n)])[:n], np.uint64))
-        flat = np.append(np.concatenate(edited), np.uint64(0))
+                    w.insert(i, new)
+            edited.append(np.array((w + fresh[d:])[:n], np.uint64))
         own_flat = np.append(np.concatenate([self.words[k] for k in own]), np.uint64(0))
-        at, own_at = np.arange(trials) * n, np.arange(len(own)) * n
+        own_at = np.arange(len(own)) * n
         out, missed = [], np.ones(trials, np.bool_)
-        for r in range(64):
+        for r in range(REPEATS):
             steps = np.sort(rng.integers(0, max(2, 2 * n), (DRAWS, sampled)), axis=1)
             tables: list[dict[int, list[int]]] = [{} for _ in range(DRAWS)]
             for table, keys in zip(tables, cgk_keys(own_flat, own_at, own_at + n, r, steps)):
                 for k, key in zip(own, keys.tolist()):
                     table.setdefault(key, []).append(k)
             out.append((steps, tables))
+            left = np.flatnonzero(missed)
+            flat, at = np.append(np.concatenate([edited[t] for t in left]), np.uint64(0)), np.arange(len(left)) * n
             for table, keys in zip(tables, cgk_keys(flat, at, at + n, r, steps)):
-                missed &= np.array([g not in table for g in keys.tolist()])
+                missed[left] &= np.array([picks[t] not in table.get(g, ()) for t, g in zip(left.tolist(), keys.tolist())], np.bool_)
             if d == 0 or missed.mean() <= 1 - recall:
-                break
-        return out
+                return out
+        raise ValueError(f"items of {n} words with {d} edits: recall {1 - missed.mean():.3f} after {REPEATS} repetitions, {recall} asked")
 
     def search(self, column) -> list[tuple[int, int, int, int]]:
         """(row, item, distance, end word) for each item in each text of a column, once per pair."""

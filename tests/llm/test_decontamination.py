@@ -72,3 +72,31 @@ def test_find_and_clean(spark, odd_docs, odd_texts, no_docs):
     kept = dc.clean(odd_docs, bench)
     assert kept.columns == odd_docs.columns and kept.count() == len(odd_texts) - 3
     assert dc.find(no_docs, bench).count() == 0 and dc.find(odd_docs, bench.limit(0)).count() == 0 and dc.clean(odd_docs, bench.limit(0)).count() == len(odd_texts)
+
+
+def test_repetitions_find_the_edited_item_itself():
+    """Items of one length over frequent words: a key shared with another item is no find."""
+    rnd = random.Random(3)
+    words = [f"w{k}" for k in range(3000)]
+    items = [" ".join(rnd.choices(words, [1 / (k + 1) for k in range(3000)], k=20)) for _ in range(1000)]
+    index = dc.ItemIndex(list(range(1000)), items)
+    own = np.array([rnd.randrange(1000) for _ in range(2000)])
+    texts = [(edited(rnd, items[i], 4) + " " + " ".join(f"pad{rnd.randrange(10**6)}" for _ in range(20))).split()[:20] for i in own]
+    words, first = dc.word_hashes(pa.array([" ".join(t) for t in texts]))
+    assert (np.diff(first) == 20).all()
+    words, at, found = np.append(words, np.uint64(0)), first[:-1], np.zeros(2000, bool)
+    for r, (steps, tables) in enumerate(index.plans[20]):
+        for table, keys in zip(tables, dc.cgk_keys(words, at, at + 20, r, steps)):
+            found |= [i in table.get(k, ()) for i, k in zip(own, keys.tolist())]
+    assert found.mean() >= 0.98
+
+
+def test_target_out_of_reach_is_an_error(monkeypatch):
+    monkeypatch.setattr(dc, "REPEATS", 1, raising=False)
+    rnd = random.Random(3)
+    try:
+        dc.ItemIndex([1], [prose(rnd, 60)])
+    except ValueError as e:
+        assert "recall" in str(e)
+    else:
+        raise AssertionError("no error")
