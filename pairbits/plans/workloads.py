@@ -13,6 +13,8 @@ from ..sources import relations, state
 from . import measures, planner, products
 
 SCHEMA = "wid string, relation string, n long, m int, batch long, ratio double, op string, method string, repeat int, status string, seconds double, pairs long, distinct_masks long, value_vectors long, products long, checksum long"
+#: Relations that are slices of their table by default; workloads take them whole.
+SLICED = ("orders5", "line11", "line15", "event5", "event10")
 TALL, WIDE = ("line15", "event10"), ("nest109", "doc222")
 
 
@@ -28,7 +30,8 @@ class Log:
 
 
 def _load(spark, d, name, limit=None) -> tuple[DataFrame, RelationSpec]:
-    rows, spec = relations.RELATIONS[name](spark, d)
+    whole = {"limit": None} if name in SLICED else {}
+    rows, spec = relations.RELATIONS[name](spark, d, **whole)
     if limit is not None:
         rows = rows.where(F.col("rid") <= limit)
     return state.checkpointed(rows, name), spec
@@ -95,7 +98,7 @@ def batches_by_quantile(spark, d, log: Log, names=("cust5", "supp13"), batch=50,
             log.add(name, n, spec.m, batch, q / 10, op, method, t, pairs=delta.exact_pairs(n, batch), vecs=fresh)
 
 
-def late_values(spark, d, log: Log, limit=500):
+def late_values(spark, d, log: Log, limit=None):
     """Rows of one supplier group come last: batches with unseen values are the slow ones."""
     rows, spec = relations.line15(spark, d, limit)
     key = rows.groupBy("l_suppkey").count().orderBy(F.desc("count"), "l_suppkey").first()[0]
