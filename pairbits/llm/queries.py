@@ -59,7 +59,7 @@ def crc_remainder(id_col: str, n: int):
 def op10_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     held_out = F.coalesce(crc_remainder("doc_id", 10) == 0, F.lit(False))
-    return ngram_lm.train_test(docs, held_out).select("doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score", "perplexity")
+    return ngram_lm.train_test(docs, held_out, order=3).select("doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score", "perplexity")
 
 
 def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -3,8 +3,10 @@ and stores of sorted hash arrays that workers memory-map.
 
 Folders.  Files that executors write for one another go to the folder of ``spark.checkpoint.dir``,
 which has to be mounted on driver and executors alike (``file:`` or a bare path).  Where the setting
-is absent (tests), a folder of our own is set.  Each file is written under a temporary name and
-renamed, so a retried task leaves the same file.
+is absent, a local session (tests) gets a folder of its own and any other raises.  Each file is
+written under a temporary name and renamed, so a retried task leaves the same file.  Stores know which
+files were written, and a probe of one that is lost raises.  `clean` deletes all that a session has
+written; call it when its results are stored elsewhere.
 """
 
 from __future__ import annotations
@@ -30,11 +32,31 @@ def shared_dir(spark: SparkSession, name: str) -> str:
     """A fresh folder (as URI) below spark.checkpoint.dir."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir has to name a folder that driver and executors share")
         root = "file://" + tempfile.mkdtemp(prefix="pairbits-")
         spark.conf.set("spark.checkpoint.dir", root)
     if spark.sparkContext._jsc.sc().getCheckpointDir().isEmpty():
         spark.sparkContext.setCheckpointDir(root)
-    return f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex[:12]}"
+    path = f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex[:12]}"
+    _made.append(path)
+    return path
+
+
+_made: list[str] = []
+
+
+def clean(spark: SparkSession) -> int:
+    """Deletes the folders that shared_dir has named so far, and returns their number. Frames that
+    still read them fail afterwards."""
+    jvm = spark.sparkContext._jvm
+    n = 0
+    while _made:
+        name = _made.pop()
+        for path in (name, name + ".parquet"):
+            place = jvm.org.apache.hadoop.fs.Path(path)
+            n += bool(place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(place, True))
+    return n
 
 
 def mounted(uri: str) -> str:
@@ -100,67 +122,129 @@ def signed(a: np.ndarray) -> np.ndarray:
     return a.view(np.int64)
 
 
-class HashStore:
-    """Sorted arrays of 64-bit keys with values, cut by the keys' top bits into files below one
-    folder; probed by vectorised binary search over memory maps.  Absent files are empty ranges."""
+class _Files:
+    """Arrays of a store, cut by the keys' top bits into files below one folder. parts: which of them
+    were written (None: not known yet)."""
 
-    def __init__(self, folder: str, bits: int, values: tuple[str, ...]):
-        self.folder, self.bits, self.values, self._maps = folder, bits, values, {}
+    def __init__(self, folder: str, bits: int, values: tuple[str, ...], whats: tuple[str, ...], parts: np.ndarray | None = None):
+        self.folder, self.bits, self.values, self.whats, self.parts, self._maps = folder, bits, values, whats, parts, {}
 
     def __getstate__(self):
-        return {"folder": self.folder, "bits": self.bits, "values": self.values, "_maps": {}}
+        return {**self.__dict__, "_maps": {}}
 
     def file(self, part: int, what: str) -> str:
         return f"{self.folder}/{part:06d}.{what}.npy"
 
-    def write(self, part: int, keys: np.ndarray, **values: np.ndarray) -> None:
-        order = np.argsort(keys, kind="stable")
-        for k in self.values:
-            atomic_save(self.file(part, k), values[k][order])
-        atomic_save(self.file(part, "key"), keys[order])
-
     def _open(self, part: int):
         if part not in self._maps:
             if len(self._maps) > 256:
                 self._maps.clear()
-            if os.path.exists(self.file(part, "key")):
-                self._maps[part] = {k: np.load(self.file(part, k), mmap_mode="r") for k in ("key", *self.values)}
-            else:
+            if self.parts is not None and not self.parts[part]:
                 self._maps[part] = None
+            else:
+                self._maps[part] = {k: np.load(self.file(part, k), mmap_mode="r") for k in self.whats}
         return self._maps[part]
 
     def part_of(self, keys: np.ndarray) -> np.ndarray:
         return (keys >> np.uint64(64 - self.bits)).astype(np.int64) if self.bits else np.zeros(len(keys), np.int64)
 
-    def probe(self, keys: np.ndarray) -> tuple[np.ndarray, dict[str, np.ndarray]]:
-        """For keys in any order: which are present, and their values (0 where absent)."""
-        uniq, back = np.unique(keys, return_inverse=True)
-        found, out = self.probe_sorted(uniq)
-        return found[back], {k: v[back] for k, v in out.items()}
+    def _pieces(self, keys: np.ndarray):
+        """(arrays, from, to) for sorted keys, file by file; files without keys are left out."""
+        if not len(keys):
+            return
+        parts = self.part_of(keys)
+        cuts = np.flatnonzero(np.diff(parts)) + 1
+        for lo, hi in zip([0, *cuts.tolist()], [*cuts.tolist(), len(keys)]):
+            m = self._open(int(parts[lo]))
+            if m is not None:
+                yield m, lo, hi
 
     def probe_sorted(self, uniq: np.ndarray) -> tuple[np.ndarray, dict[str, np.ndarray]]:
+        """For sorted keys: which are present, and their values (0 where absent)."""
         found = np.zeros(len(uniq), np.bool_)
         out: dict[str, np.ndarray] = {}
-        if len(uniq):
-            parts = self.part_of(uniq)
-            cuts = np.flatnonzero(np.diff(parts)) + 1
-            for lo, hi in zip([0, *cuts.tolist()], [*cuts.tolist(), len(uniq)]):
-                m = self._open(int(parts[lo]))
-                if m is None or not len(m["key"]):
-                    continue
-                at = np.searchsorted(m["key"], uniq[lo:hi])
-                at[at == len(m["key"])] = 0
-                hit = m["key"][at] == uniq[lo:hi]
-                found[lo:hi] = hit
-                for k in self.values:
-                    if k not in out:
-                        out[k] = np.zeros(len(uniq), m[k].dtype)
-                    out[k][lo:hi][hit] = m[k][at[hit]]
+        for m, lo, hi in self._pieces(uniq):
+            hit, at = self._find(m, uniq[lo:hi])
+            found[lo:hi] = hit
+            for k in self.values:
+                if k not in out:
+                    out[k] = np.zeros(len(uniq), m[k].dtype)
+                out[k][lo:hi][hit] = m[k][at[hit]]
         for k in self.values:
             out.setdefault(k, np.zeros(len(uniq), np.int64))
         return found, out
 
 
+class HashStore(_Files):
+    """Sorted arrays of 64-bit keys with values; probed by vectorised binary search over memory maps."""
+
+    def __init__(self, folder: str, bits: int, values: tuple[str, ...], parts: np.ndarray | None = None):
+        super().__init__(folder, bits, values, ("key", *values), parts)
+
+    def write(self, part: int, keys: np.ndarray, **values: np.ndarray) -> None:
+        order = np.argsort(keys, kind="stable")
+        for k in self.values:
+            atomic_save(self.file(part, k), values[k][order])
+        atomic_save(self.file(part, "key"), keys[order])
+
+    def _find(self, m, keys):
+        if not len(m["key"]):
+            return np.zeros(len(keys), np.bool_), np.zeros(len(keys), np.int64)
+        at = np.searchsorted(m["key"], keys)
+        at[at == len(m["key"])] = 0
+        return m["key"][at] == keys, at
+
+    def probe(self, keys: np.ndarray) -> tuple[np.ndarray, dict[str, np.ndarray]]:
+        """For keys in any order: which are present, and their values (0 where absent)."""
+        uniq, back = np.unique(keys, return_inverse=True)
+        found, out = self.probe_sorted(uniq)
+        return found[back], {k: v[back] for k, v in out.items()}
+
+    def has(self, keys: np.ndarray) -> np.ndarray:
+        """Which keys, in any order, are present."""
+        if not self.bits and len(keys):
+            m = self._open(0)
+            return np.zeros(len(keys), np.bool_) if m is None else self._find(m, keys)[0]
+        return self.probe(keys)[0]
+
+
+class CompactStore(_Files):
+    """As HashStore, in four bytes a key: inside a file the next bits lead to a bucket of some 32 keys,
+    of which 32 more bits are kept. An absent key is taken for a present one about once in 10^8."""
+
+    def __init__(self, folder: str, bits: int, values: tuple[str, ...], parts: np.ndarray | None = None):
+        super().__init__(folder, bits, values, ("low", "bucket", *values), parts)
+
+    def write(self, part: int, keys: np.ndarray, **values: np.ndarray) -> None:
+        order = np.argsort(keys, kind="stable")
+        more = bits_for(len(keys), 32)
+        bucket, low = self._cut(keys[order], more)
+        for k in self.values:
+            atomic_save(self.file(part, k), values[k][order])
+        atomic_save(self.file(part, "bucket"), np.searchsorted(bucket, np.arange((1 << more) + 1)).astype(np.uint32))
+        atomic_save(self.file(part, "low"), low)
+
+    def _cut(self, keys: np.ndarray, more: int) -> tuple[np.ndarray, np.ndarray]:
+        """(bucket, 32 bits behind it)."""
+        rest = keys << np.uint64(self.bits) if self.bits else keys
+        bucket = rest >> np.uint64(64 - more) if more else np.zeros(len(keys), np.uint64)
+        return bucket.astype(np.int64), ((rest << np.uint64(more)) >> np.uint64(32)).astype(np.uint32)
+
+    def _find(self, m, keys):
+        low, edges = m["low"], m["bucket"]
+        if not len(low):
+            return np.zeros(len(keys), np.bool_), np.zeros(len(keys), np.int64)
+        bucket, want = self._cut(keys, (len(edges) - 1).bit_length() - 1)
+        lo, end = edges[bucket].astype(np.int64), edges[bucket + 1].astype(np.int64)
+        hi = end
+        for _ in range(int((hi - lo).max()).bit_length()):  # the first key that is not less
+            mid = (lo + hi) >> 1
+            less = (mid < hi) & (low[np.minimum(mid, len(low) - 1)] < want)
+            lo, hi = np.where(less, mid + 1, lo), np.where(less, hi, mid)
+        at = np.minimum(lo, len(low) - 1)
+        return (lo < end) & (low[at] == want), at
+
+
 def bits_for(rows: int, per_file: int = 2_000_000) -> int:
     """Top bits that cut `rows` keys into files of about `per_file`."""
     return max(0, int(np.ceil(np.log2(max(1, rows) / per_file))))
@@ -186,8 +270,15 @@ def build_store(df: DataFrame, name: str, key: str, values: dict[str, str], rows
         for x, pieces in held.items():
             keys, *vals = (np.concatenate(c) for c in zip(*pieces))
             store.write(x, keys, **dict(zip(kinds, vals)))
-        yield pa.RecordBatch.from_arrays([pa.array([len(held)], pa.int64())], names=["files"])
+        yield pa.RecordBatch.from_arrays([pa.array(list(held), pa.int64())], names=["part"])
 
     out = df.select(key, *values, part.alias("part_")).repartition(1 << bits, "part_")
-    out.mapInArrow(save, "files long").agg(F.sum("files")).collect()
+    store.parts = written(out.mapInArrow(save, "part long"), 1 << bits)
     return store
+
+
+def written(parts: DataFrame, files: int) -> np.ndarray:
+    """Runs the writing of a store and marks its files: one boolean per file of some 10^6 keys."""
+    out = np.zeros(files, np.bool_)
+    out[[r[0] for r in parts.distinct().collect()]] = True
+    return out
