@@ -5,13 +5,17 @@ vector: hashed tag-path parts (tags, class and id words), hashed words, and a fe
 A NumPy LSTM reads the page's blocks in both directions, so every label rests on the whole page, and
 the blocks labelled main are joined in page order.
 
+Tags and attributes are scanned as browsers do (an unquoted value may hold quotes), in time linear in
+the page: open elements are counted by name, and a path is one vector per element, not per block.
+Pages meet the LSTM in batches of at most CELLS steps x pages; a page of more blocks goes alone.
+
 The model is trained here on pages made by a generator (`sample_page`), whose blocks are known to be
 main or not; it is a few thousand numbers, fitted in seconds with a fixed seed, and sent to workers.
 
 Defined results: null and empty pages give an empty text; text inside script, style, noscript,
-template and svg elements and in comments is never a block; unclosed elements, comments and tags end
-with the page; repeated rows are treated alike; an empty table gives no rows; pages are read
-whole, whatever their length.
+template and svg elements and in comments is never a block; unclosed elements, comments, tags and
+quoted values end with the page; repeated rows are treated alike; an empty table gives no rows; pages
+are read whole, whatever their length; an input column named as the output is replaced.
 """
 
 from __future__ import annotations
@@ -19,6 +23,8 @@ from __future__ import annotations
 import html as _html
 import re
 import zlib
+from collections import Counter
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -27,16 +33,19 @@ from pyspark.sql import types as T
 
 from . import support, wordscan
 
-_MARK = re.compile(
-    r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)"
-    r"|<(?P<raw>script|style|noscript|template|svg)\b[^>]*>.*?(?:</(?P=raw)\s*>|\Z)"
-    r"|<(?P<end>/?)(?P<tag>[a-zA-Z][\w:-]*)(?P<attrs>[^>\"']*(?:\"[^\"]*\"[^>\"']*|'[^']*'[^>\"']*)*)>"
-    r"|<[!?][^>]*>",
-    re.S | re.I,
+_NAME = re.compile(r"/?[a-zA-Z][^ \t\n\f\r/>]*+")
+_PLAIN = re.compile(r"[^\"'=>]*+>")
+_ATTR = re.compile(
+    r"([ \t\n\f\r/]*+)(?:(>)|([^ \t\n\f\r/>][^ \t\n\f\r/>=]*+)"
+    r"(?:[ \t\n\f\r]*+=[ \t\n\f\r]*+(?:\"([^\"]*+)\"|'([^']*+)'|(?![\"'])([^ \t\n\f\r>]*+))|(?![ \t\n\f\r]*+=)))"
 )
-_NAMES = re.compile(r"\b(?:class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
 _PART = re.compile(r"[A-Za-z]+")
-#: Elements that do not break a line of text, and elements without content.
+#: Attributes that name an element's part in the page; elements whose text is not shown;
+#: elements whose text holds no markup; elements that do not break a line of text; elements without content.
+NAMING = frozenset("class id role".split())
+HIDDEN = {n: re.compile(rf"<(/?){n}(?=[ \t\n\f\r/>])", re.I) for n in "script style noscript template svg".split()}
+NESTED = frozenset("template svg".split())
+TEXT_ONLY = {n: re.compile(rf"</{n}(?=[ \t\n\f\r/>])", re.I) for n in "title textarea".split()}
 INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd label mark q s samp small span strike strong sub sup time tt u var wbr img input".split())
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 _CLOSES = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}}
@@ -44,111 +53,260 @@ _ENDS_P = frozenset("address article aside blockquote center details dialog dir
 _SCOPES = frozenset("html body article aside div footer form header main nav section table ul ol dl td th blockquote".split())
 
 
-def blocks_of(page: str) -> list[tuple[str, tuple[str, ...], int]]:
+def _attributes(page: str, at: int) -> tuple[int, list[str], bool]:
+    """From behind a tag's name: (index behind its '>', or -1 if the tag never ends; words of its
+    naming attributes; whether it ends in '/>')."""
+    m = _PLAIN.match(page, at)
+    if m:
+        return m.end(), [], page[m.end() - 2] == "/"
+    words: list[str] = []
+    while True:
+        m = _ATTR.match(page, at)
+        if m is None:
+            return -1, words, False
+        at = m.end()
+        if m[2]:
+            return at, words, m[1].endswith("/")
+        if m[3].lower() in NAMING:
+            words += [w.lower() for w in _PART.findall(m[4] or m[5] or m[6] or "")]
+
+
+def _behind(page: str, what: str, at: int) -> int:
+    """Index behind the next `what`, or the page's end."""
+    i = page.find(what, at)
+    return len(page) if i < 0 else i + len(what)
+
+
+def _past_hidden(page: str, name: str, at: int) -> int:
+    """Index behind the end tag that closes a hidden element, whose start tag ends at `at`."""
+    depth = 1
+    for m in HIDDEN[name].finditer(page, at):
+        if m[1]:
+            depth -= 1
+        elif name in NESTED:
+            depth += 1
+        if not depth:
+            return _behind(page, ">", m.end())
+    return len(page)
+
+
+class _Open:
+    """Open elements, findable by name without walking down the stack."""
+
+    def __init__(self):
+        self.stack: list[tuple[str, int, tuple[str, ...]]] = []  # name, path number, parts that it added
+        self.places: dict[str, list[int]] = {}
+        self.scopes: list[int] = []
+        self.parts: Counter = Counter()
+        self.paths: list[tuple[int, tuple[str, ...]]] = [(-1, ())]  # path number -> (one below, added parts)
+
+    def push(self, tag: str, parts: list[str]) -> None:
+        new = tuple(dict.fromkeys(p for p in parts if not self.parts[p]))
+        self.parts.update(new)
+        number = self.path()
+        if new:
+            self.paths.append((number, new))
+            number = len(self.paths) - 1
+        self.places.setdefault(tag, []).append(len(self.stack))
+        if tag in _SCOPES:
+            self.scopes.append(len(self.stack))
+        self.stack.append((tag, number, new))
+
+    def path(self) -> int:
+        return self.stack[-1][1] if self.stack else 0
+
+    def close(self, names, scoped: bool = True) -> None:
+        """Closes the nearest open element of those names and all inside it, unless a scope stands
+        before it."""
+        at = max((p[-1] for n in names if (p := self.places.get(n))), default=-1)
+        if at < 0 or (scoped and self.scopes and self.scopes[-1] > at):
+            return
+        for tag, _, new in self.stack[at:]:
+            self.places[tag].pop()
+            if tag in _SCOPES:
+                self.scopes.pop()
+            for p in new:
+                del self.parts[p]
+        del self.stack[at:]
+
+
+@dataclass
+class Page:
+    """Leaf blocks of a page: texts, characters inside links, number of each block's path, and paths as
+    (number of the path below, parts added to it)."""
+
+    texts: list[str]
+    links: list[int]
+    path: list[int]
+    paths: list[tuple[int, tuple[str, ...]]]
+
+    def __len__(self) -> int:
+        return len(self.texts)
+
+    def parts(self, block: int) -> set[str]:
+        out: set[str] = set()
+        at = self.path[block]
+        while at >= 0:
+            at, new = self.paths[at]
+            out.update(new)
+        return out
+
+
+def blocks_of(page: str) -> list[tuple[str, set[str], int]]:
     """(text, path parts, characters inside links) of each leaf block."""
-    out: list[tuple[str, tuple[str, ...], int]] = []
-    stack: list[tuple[str, tuple[str, ...]]] = []
+    made = scan_page(page)
+    return [(t, made.parts(i), made.links[i]) for i, t in enumerate(made.texts)]
+
+
+def scan_page(page: str) -> Page:
+    """The leaf blocks of a page, paths kept once."""
+    made = Page([], [], [], [])
+    open_ = _Open()
+    made.paths = open_.paths
     held: list[str] = []
-    link_chars, links = 0, 0
+    link_chars = 0
 
     def flush():
         nonlocal link_chars
         if held:
             text = " ".join(_html.unescape("".join(held)).split())
             if text:
-                out.append((text, tuple(p for _, parts in stack for p in parts), link_chars))
+                made.texts.append(text)
+                made.links.append(link_chars)
+                made.path.append(open_.path())
             held.clear()
         link_chars = 0
 
-    def close(names, within=_SCOPES):
-        """Closes the nearest open element of those names, unless a scope stands before it."""
-        nonlocal links
-        for i in range(len(stack) - 1, -1, -1):
-            if stack[i][0] in names:
-                links -= sum(t == "a" for t, _ in stack[i:])
-                del stack[i:]
-                return
-            if stack[i][0] in within:
-                return
-
-    at = 0
-    for m in _MARK.finditer(page):
-        if m.start() > at:
-            piece = page[at : m.start()]
+    def text(piece):
+        nonlocal link_chars
+        if piece:
             held.append(piece)
-            if links:
+            if open_.places.get("a"):
                 link_chars += len(piece.strip())
-        at = m.end()
-        tag = m["tag"]
-        if tag is None:
+
+    at = seen = 0  # text up to `at` is held; no tag begins before `seen`
+    while True:
+        lt = page.find("<", seen)
+        if lt < 0:
+            text(page[at:])
+            break
+        m = _NAME.match(page, lt + 1)
+        if m is None:
+            follow = page[lt + 1 : lt + 2]
+            if follow not in ("!", "?", "/") or not follow:
+                seen = lt + 1  # a plain character
+                continue
+            text(page[at:lt])
+            if page.startswith("!--", lt + 1):
+                if page.startswith((">", "->"), lt + 4):
+                    at = page.index(">", lt + 4) + 1
+                else:
+                    at = _behind(page, "-->", lt + 4)
+            elif page.startswith("![CDATA[", lt + 1):
+                at = _behind(page, "]]>", lt)
+            else:
+                at = _behind(page, ">", lt + 2)
+            seen = at
             continue
-        tag = tag.lower()
+        text(page[at:lt])
+        end, words, alone = _attributes(page, m.end())
+        if end < 0:
+            break  # the tag swallows the rest of the page
+        at = seen = end
+        tag = m[0].lower()
+        closing = tag[0] == "/"
+        tag = tag[1:] if closing else tag
         inline = tag in INLINE
+        if closing:
+            if not inline:
+                flush()
+            open_.close((tag,), scoped=False)
+            continue
+        if tag in HIDDEN:
+            if not (alone and tag == "svg"):
+                at = seen = _past_hidden(page, tag, at)
+            continue
         if not inline:
             flush()
-        if m["end"]:
-            if any(t == tag for t, _ in stack):
-                close({tag}, frozenset())
-            continue
         if tag in VOID:
             continue
         if tag in _ENDS_P:
-            close({"p"})
+            open_.close(("p",))
         if tag in _CLOSES:
-            close(_CLOSES[tag])
-        parts = [f"<{tag}"]
-        if m["attrs"] and "=" in m["attrs"]:
-            for x in _NAMES.findall(m["attrs"]):
-                parts += [w.lower() for w in _PART.findall(next(filter(None, x), ""))]
-        if m["attrs"].endswith("/") and inline:
+            open_.close(_CLOSES[tag])
+        if alone and inline:
             continue
-        stack.append((tag, tuple(parts)))
-        links += tag == "a"
-    held.append(page[at:])
+        open_.push(tag, [f"<{tag}", *words])
+        if tag in TEXT_ONLY:
+            m = TEXT_ONLY[tag].search(page, at)
+            text(page[at : m.start() if m else len(page)])
+            at = seen = m.start() if m else len(page)
     flush()
-    return out
+    return made
 
 
 PATH_DIM, WORD_DIM, SHAPE_DIM = 64, 16, 6
-_paths: dict[tuple[str, ...], np.ndarray] = {}
+CELLS = 1 << 16
+_places: dict[str, tuple[tuple[int, int], tuple[int, int]]] = {}
 
 
-def _path_vector(path: tuple[str, ...]) -> np.ndarray:
-    """Hashed path parts with signs; parts near the leaf also count on their own."""
-    have = _paths.get(path)
+def _places_of(part: str) -> tuple[tuple[int, int], tuple[int, int]]:
+    """Two hashed places of a path part, with signs."""
+    have = _places.get(part)
     if have is None:
-        have = np.zeros(PATH_DIM, np.float32)
-        for p in {p for p in path if p not in ("<html", "<body")}:
-            h = zlib.crc32(p.encode())
-            have[h % PATH_DIM] += 1 if h >> 16 & 1 else -1
-            h = zlib.crc32(b"2" + p.encode())
-            have[h % PATH_DIM] += 1 if h >> 16 & 1 else -1
-        if len(_paths) > 100_000:
-            _paths.clear()
-        _paths[path] = have
+        if len(_places) > 100_000:
+            _places.clear()
+        a, b = zlib.crc32(part.encode()), zlib.crc32(b"2" + part.encode())
+        have = _places[part] = tuple((h % PATH_DIM, 1 if h >> 16 & 1 else -1) for h in (a, b))
     return have
 
 
-def features(pages: list[list[tuple[str, tuple[str, ...], int]]]) -> np.ndarray:
+def _path_vectors(page: Page) -> np.ndarray:
+    """One row per block: the sum of its path's distinct parts. Only paths that blocks need are made,
+    each from the one below it."""
+    made: dict[int, np.ndarray] = {-1: np.zeros(PATH_DIM, np.float32)}
+    for number in dict.fromkeys(page.path):
+        todo = []
+        while number not in made:
+            todo.append(number)
+            number = page.paths[number][0]
+        for n in reversed(todo):
+            below, new = page.paths[n]
+            v = made[below].copy()
+            for p in new:
+                if p not in ("<html", "<body"):
+                    for place, sign in _places_of(p):
+                        v[place] += sign
+            made[n] = v
+    numbers = sorted(made)
+    rows = np.stack([made[n] for n in numbers])
+    return rows[np.searchsorted(numbers, page.path)]
+
+
+def features(pages: list[Page]) -> np.ndarray:
     """One row per block, pages one after another."""
-    flat = [b for p in pages for b in p]
-    n = len(flat)
+    texts = [t for p in pages for t in p.texts]
+    n = len(texts)
     out = np.zeros((n, PATH_DIM + WORD_DIM + SHAPE_DIM), np.float32)
     if not n:
         return out
-    for i, (_, path, _) in enumerate(flat):
-        out[i, :PATH_DIM] = _path_vector(path)
-    raw, offsets = wordscan.text_buffers(pa.array([t for t, _, _ in flat], pa.large_string()))
+    at = 0
+    for p in pages:
+        if len(p):
+            out[at : at + len(p), :PATH_DIM] = _path_vectors(p)
+            at += len(p)
+    raw, offsets = wordscan.text_buffers(pa.array(texts, pa.large_string()))
     starts, ends, first = wordscan.scan_words(raw, offsets)
     words = np.maximum(np.diff(first), 1)
     h = wordscan.hash_words(raw, starts, ends, lower=True)
     block = np.repeat(np.arange(n), np.diff(first))
     bag = np.bincount(block * WORD_DIM + (h % np.uint64(WORD_DIM)).astype(np.int64), minlength=n * WORD_DIM).reshape(n, WORD_DIM)
-    out[:, PATH_DIM : PATH_DIM + WORD_DIM] = bag / words[:, None]
-    chars = np.array([len(t) for t, _, _ in flat], np.float64)
+    np.divide(bag, words[:, None], out=out[:, PATH_DIM : PATH_DIM + WORD_DIM], casting="same_kind")
+    del bag, block, h
+    chars = np.array([len(t) for t in texts], np.float64)
     shape = out[:, PATH_DIM + WORD_DIM :]
     shape[:, 0] = np.log1p(words) / 4
-    shape[:, 1] = np.minimum(np.array([l for _, _, l in flat]) / np.maximum(chars, 1), 1)
+    shape[:, 1] = np.minimum(np.array([l for p in pages for l in p.links]) / np.maximum(chars, 1), 1)
     stops = np.concatenate(([0], np.cumsum(np.isin(raw, np.frombuffer(b".,;:!?", np.uint8)))))
     shape[:, 2] = np.minimum((stops[offsets[1:]] - stops[offsets[:-1]]) / words, 1)
     shape[:, 3] = (chars / words) / 20
@@ -178,13 +336,18 @@ class Labeller:
         self.w["oc"] = np.zeros(1, np.float32)
 
     def _run(self, side, x, live, tape=None):
-        """States of one direction; x: (T, B, D) inputs times weights, live: (T, B) mask."""
+        """States of one direction; x: (T, B, D) inputs, live: (T, B) mask. Inputs meet their weights
+        some steps at a time, so that a long page needs little beside its features."""
         steps, batch, _ = x.shape
         k = self.hidden
         h, c = np.zeros((batch, k), np.float32), np.zeros((batch, k), np.float32)
         out = np.zeros((steps, batch, k), np.float32)
+        chunk, lo, y = max(1, CELLS // max(1, batch)), -1, None
         for t in range(steps) if side == "f" else range(steps - 1, -1, -1):
-            z = x[t] + h @ self.w[side + "h"]
+            if t // chunk != lo:
+                lo = t // chunk
+                y = x[lo * chunk : (lo + 1) * chunk] @ self.w[side + "x"] + self.w[side + "c"]
+            z = y[t - lo * chunk] + h @ self.w[side + "h"]
             i, f, o = (_sigmoid(z[:, j * k : (j + 1) * k]) for j in range(3))
             g = np.tanh(z[:, 3 * k :])
             m = live[t][:, None]
@@ -198,11 +361,7 @@ class Labeller:
         return out
 
     def logits(self, x, live, tapes=None):
-        flat = x.reshape(-1, x.shape[2])
-        sides = []
-        for n, side in enumerate("fb"):
-            y = (flat @ self.w[side + "x"] + self.w[side + "c"]).reshape(*x.shape[:2], -1)
-            sides.append(self._run(side, y, live, None if tapes is None else tapes[n]))
+        sides = [self._run(side, x, live, None if tapes is None else tapes[n]) for n, side in enumerate("fb")]
         both = np.concatenate(sides, axis=2)
         return (both @ self.w["o"])[:, :, 0] + self.w["oc"][0], both
 
@@ -256,23 +415,30 @@ class Labeller:
                     self.w[k] = (self.w[k] - now * (m1[k] / (1 - 0.9**step)) / (np.sqrt(m2[k] / (1 - 0.99**step)) + 1e-7)).astype(np.float32)
         return self
 
-    def label(self, pages: list[list], batch: int = 128) -> list[np.ndarray]:
+    def label(self, pages: list[Page], cells: int | None = None) -> list[np.ndarray]:
         """Which blocks of each page are main text."""
         out: list[np.ndarray] = [np.empty(0, np.bool_)] * len(pages)
-        order = sorted((i for i in range(len(pages)) if pages[i]), key=lambda i: len(pages[i]))
-        for lo in range(0, len(order), batch):
-            own = order[lo : lo + batch]
+        order = sorted((i for i in range(len(pages)) if len(pages[i])), key=lambda i: len(pages[i]))
+        lo = 0
+        while lo < len(order):
+            hi = lo + 1
+            while hi < len(order) and hi - lo < 128 and len(pages[order[hi]]) * (hi + 1 - lo) <= (cells or CELLS):
+                hi += 1
+            own = order[lo:hi]
+            lo = hi
             x = features([pages[i] for i in own])
-            cuts = np.cumsum([len(pages[i]) for i in own])[:-1]
-            padded, live = _padded(np.split(x, cuts))
+            if len(own) == 1:
+                padded, live = x[:, None, :], np.ones((len(x), 1), np.bool_)
+            else:
+                padded, live = _padded(np.split(x, np.cumsum([len(pages[i]) for i in own])[:-1]))
             z, _ = self.logits(padded, live)
             for j, i in enumerate(own):
                 out[i] = z[: len(pages[i]), j] > 0
         return out
 
     def extract(self, pages: list[str]) -> list[str]:
-        blocks = [blocks_of(p) for p in pages]
-        return ["\n".join(t for (t, _, _), k in zip(b, keep.tolist()) if k) for b, keep in zip(blocks, self.label(blocks))]
+        blocks = [scan_page(p) for p in pages]
+        return ["\n".join(t for t, k in zip(b.texts, keep.tolist()) if k) for b, keep in zip(blocks, self.label(blocks))]
 
 
 def _padded(xs):
@@ -388,10 +554,11 @@ def training_set(pages: int, seed: int):
     rng = np.random.default_rng(seed)
     xs, ys = [], []
     while len(xs) < pages:
-        blocks = blocks_of(sample_page(rng))
-        if blocks:
-            ys.append(np.array([t.startswith(_KEEP) for t, _, _ in blocks]))
-            xs.append([(t.replace(_KEEP, ""), p, l) for t, p, l in blocks])
+        page = scan_page(sample_page(rng))
+        if len(page):
+            ys.append(np.array([t.startswith(_KEEP) for t in page.texts]))
+            page.texts = [t.replace(_KEEP, "") for t in page.texts]
+            xs.append(page)
     return xs, ys
 
 

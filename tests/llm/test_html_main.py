@@ -1,6 +1,8 @@
 import html
+import time
 
 import numpy as np
+import pytest
 
 from pairbits.llm import html_main as hm
 
@@ -22,6 +24,48 @@ def test_blocks():
     assert "<nav" in path and next(l for t, _, l in hm.blocks_of(PAGE) if t == "Home") == 4
 
 
+@pytest.mark.parametrize(
+    "page,texts",
+    [
+        ("<p title=it's>Don't stop</p><p>b</p>", ["Don't stop", "b"]),
+        ('<p data=5">text here</p>', ["text here"]),
+        ('a<p>x</p><div class="x', ["a", "x"]),
+        ('a<p title="never closed>x</p>y', ["a"]),
+        ('<p title="a>b" class = main-post\n>k', ["k"]),
+        ("<!--> a <p>b<!-- c", ["a", "b"]),
+        ("x <3 y <p>z< / p>", ["x <3 y", "z< / p>"]),
+        ("a</ p>b<!doctype x>c<?xml y?>d", ["abcd"]),
+        ("<title>a <b> c</title><p>d", ["a <b> c", "d"]),
+        ("<template>q<template>r</template>s</template>t<svg/>u<svg>v</svg>w", ["tuw"]),
+        ("<script>if (a<b) '</p>'</script >x<STYLE>p{}</style>y", ["xy"]),
+        ("<p/>a<a href=x/>b</a>", ["ab"]),
+    ],
+)
+def test_stray_markup(page, texts):
+    assert hm.scan_page(page).texts == texts
+
+
+def test_time_is_linear():
+    for page in ('<a "' * 250_000, "<b></i>" * 150_000, "<div>" * 200_000 + "x", "<p><table>" + "<b>" * 150_000 + "<h1></h1>" * 60_000, "<" * 1_000_000, "<p title='" * 100_000):
+        began = time.perf_counter()
+        hm.scan_page(page)
+        assert time.perf_counter() - began < 20
+
+
+def test_batches_are_bounded():
+    """A long page beside short ones: labelled as by itself, and not padded together with them."""
+    short, model = hm.scan_page(PAGE), hm.train()
+    long_ = hm.scan_page("<article>" + "<p>Some words of the text.</p>" * 3000 + "</article>")
+    alone = [model.label([p])[0] for p in (short, long_)]
+    seen = []
+    padded, hm._padded = hm._padded, lambda xs: seen.append(max(map(len, xs)) * len(xs)) or padded(xs)
+    try:
+        together = model.label([short] * 60 + [long_], cells=4000)
+    finally:
+        hm._padded = padded
+    assert max(seen) <= 4000 and (together[-1] == alone[1]).all() and all((x == alone[0]).all() for x in together[:-1])
+
+
 def test_page():
     assert hm.train().extract([PAGE, ""]) == ["A & B title\nFirst line.\nSecond para graph with inline text <ok> é! and some more words in it.\nThird one.", ""]
 
