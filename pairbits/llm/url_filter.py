@@ -6,10 +6,12 @@ same order and confirm every hit, so a digest collision cannot give a verdict.
 
 A rule fits its host and all subdomains when the url's path starts with the rule's path; the longest
 rule wins (equal lengths: the longer host).  Candidates of a url are the suffixes of its host at
-dots, each with the prefixes of its path at the lengths that rules have.
+dots that are no longer than any rule's host, each with the prefixes of its path at the lengths that
+rules have, so their number is bounded by the rules and not by the url.
 
 Defined results: a null url or one without `://` has empty host and path, no rule, and the default
-verdict (allow); repeated urls are judged alike; an empty table gives no rows.
+verdict (allow); repeated urls are judged alike; an empty table gives no rows; input columns named
+host, path, rule or verdict are replaced, all others are kept.
 """
 
 from __future__ import annotations
@@ -58,11 +60,12 @@ class RuleIndex:
         support.atomic_save(f"{folder}/text.npy", np.frombuffer(b"".join(data), np.uint8))
         support.atomic_save(f"{folder}/block.npy", np.array([said[texts[i]] == "block" for i in order], np.bool_))
         support.atomic_save(f"{folder}/lengths.npy", np.array(sorted({len(r) - r.index("/") for r in texts}), np.int64))
+        support.atomic_save(f"{folder}/longest.npy", np.array([max((r.index("/") for r in texts), default=-1)], np.int64))
         return cls(folder)
 
     def arrays(self):
         if self._open is None:
-            self._open = {k: np.load(f"{self.folder}/{k}.npy", mmap_mode="r") for k in ("key", "offset", "text", "block", "lengths")}
+            self._open = {k: np.load(f"{self.folder}/{k}.npy", mmap_mode="r") for k in ("key", "offset", "text", "block", "lengths", "longest")}
         return self._open
 
     def find(self, candidates: list[str]) -> np.ndarray:
@@ -88,9 +91,9 @@ class RuleIndex:
         return a["text"][a["offset"][p] : a["offset"][p + 1]].tobytes().decode(), "block" if a["block"][p] else "allow"
 
 
-def candidates(host: str, path: str, lengths: list[int]) -> list[str]:
-    """Every rule that could fit, the winner first."""
-    hosts, at = [host], host.find(".")
+def candidates(host: str, path: str, lengths: list[int], longest: int) -> list[str]:
+    """Every rule that could fit, the winner first. longest: characters of the longest rule's host."""
+    hosts, at = [host] if len(host) <= longest else [], host.find(".", max(0, len(host) - longest - 1))
     while at >= 0:
         hosts.append(host[at + 1 :])
         at = host.find(".", at + 1)
@@ -99,7 +102,7 @@ def candidates(host: str, path: str, lengths: list[int]) -> list[str]:
 
 
 def judge(pages: DataFrame, rules: list[tuple[str, str]], url: str = "url", default: str = "allow") -> DataFrame:
-    """Adds host, path, rule and verdict to every row; its other columns are kept. No shuffle."""
+    """Adds host, path, rule and verdict to every row; columns of other names are kept. No shuffle."""
     spark = pages.sparkSession
     support.ship(spark)
     index = RuleIndex.build(support.mounted(support.shared_dir(spark, "url-rules")), rules)
@@ -108,12 +111,12 @@ def judge(pages: DataFrame, rules: list[tuple[str, str]], url: str = "url", defa
     schema = T.StructType([pages.schema[n] for n in names] + [T.StructField(n, T.StringType()) for n in new])
 
     def run(batches):
-        lengths = index.arrays()["lengths"].tolist()
+        lengths, longest = index.arrays()["lengths"].tolist(), int(index.arrays()["longest"][0])
         for b in batches:
             parts = [split_url(u) for u in b.column(url).to_pylist()]
             tried, first = [], [0]
             for h, p in parts:
-                tried += candidates(h, p, lengths)
+                tried += candidates(h, p, lengths, longest)
                 first.append(len(tried))
             found = index.find(tried)
             hits = np.flatnonzero(found >= 0)

@@ -34,6 +34,15 @@ def test_rules(spark):
     assert {r["verdict"] for r in url_filter.judge(df, [], default="block").collect()} == {"block"}
 
 
+def test_long_hosts():
+    """Only suffixes that a rule could have are tried."""
+    host = "a." * 20_000 + "www.example.com"
+    tried = url_filter.candidates(host, "/en/x", [1, 4], len("www.example.com"))
+    assert sorted(tried) == sorted(h + p for h in ("www.example.com", "example.com", "com") for p in ("/", "/en/"))
+    assert url_filter.candidates(host, "/", [1], -1) == []
+    assert url_filter.candidates("com", "/", [1], 3) == ["com/"] and url_filter.candidates("xcom", "/", [1], 3) == []
+
+
 def test_collisions_are_confirmed(spark):
     """Two rules under one digest: the stored strings decide."""
     folder = support.mounted(support.shared_dir(spark, "rules"))
