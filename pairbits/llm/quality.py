@@ -5,7 +5,8 @@ conjunctive rule over statistics.  A lasso-penalised logistic regression over th
 them and their weights, and the result is one column expression: scoring runs no Python.
 
 The statistics are computed from whole texts only (never from ids, languages, sources or labels).
-The fit uses at most SAMPLE labelled rows, those of smallest id hash; the bound is a parameter.
+The fit uses at most SAMPLE labelled ids, those of smallest id hash, and of an id that several rows
+have the text of smallest hash; the bound is a parameter.
 
 Defined results: null and empty texts have all statistics 0 and get a score; unlabelled rows and
 null labels are not learned from, several labels of one id are averaged; with no labels, or one
@@ -174,13 +175,16 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text: str =
         known = known.withColumnRenamed("id_", id_col).where(learn_from).withColumnRenamed(id_col, "id_")
     known = known.groupBy("id_").agg(F.avg("y_").alias("y_")).orderBy(F.xxhash64("id_"), "id_").limit(sample)
     stats = statistics(F.col("text_"))
-    picked = docs.select(F.col(id_col).alias("id_"), F.col(text).alias("text_")).join(F.broadcast(known), "id_")  # at most `sample` rows
-    rows = picked.select((F.col("y_") >= 0.5).cast("double").alias("y_"), *(c.alias(n) for n, c in stats.items())).limit(2 * sample).toPandas()
+    picked = docs.select(F.col(id_col).alias("id_"), F.col(text).alias("text_")).join(F.broadcast(known), "id_")  # at most `sample` ids
+    measured = picked.select("id_", (F.col("y_") >= 0.5).cast("double").alias("y_"), F.xxhash64("text_").alias("tie_"), *(c.alias(n) for n, c in stats.items()))
+    # one text an id, so that the bound holds and every run learns from the same rows
+    rows = measured.groupBy("id_").agg(F.min(F.struct("tie_", "y_", *stats)).alias("r")).orderBy("id_").select("r.*").toPandas()
     return learn(rows[list(stats)].to_numpy(np.float64), rows["y_"].to_numpy(np.float64), list(stats))
 
 
 def score(docs: DataFrame, model: RuleEnsemble, text: str = "text", out: str = "score") -> DataFrame:
-    """Adds the score (0..1, higher: label 1 likelier); all other columns are kept. Column expressions
+    """Adds the score (0..1, higher: label 1 likelier); a column of that name is replaced, all
+    others are kept. Column expressions
     only, no shuffle."""
     names = [n for n in docs.columns if n != out]
     held = "stats"
