@@ -13,10 +13,14 @@ in a document when some stretch of it is at word edit distance <= floor(edits *
    items edited to the limit, so that the target recall is reached.
 4. Exact verification of the candidates with a free-end alignment.
 
-Defined results: null and empty texts hold no item; items of fewer than `min_words` words are no
-evidence and never match; repeated rows are judged alike; a null id is kept as null; empty tables
-give no rows; texts are read whole.  Items are handled in blocks of bounded size, so the index sent
-to workers is bounded whatever the benchmark's size.
+Items of fewer than `min_words` words are too short to be told from common phrases once edited; they
+match exactly (distance 0), looked up by the hash of the whole item.
+
+Defined results: null and empty texts hold no item, items without words are in no text; repeated rows
+are judged alike; a null id is kept as null; empty tables give no rows; texts are read whole.  A
+length of items whose target recall is out of reach raises.  Items are handled in blocks of at most
+BLOCK_CHARS characters and ENTRIES table entries, so the index sent to workers is bounded whatever the
+benchmark's size.
 """
 
 from __future__ import annotations
@@ -32,8 +36,8 @@ from pyspark.sql import types as T
 from . import support, wordscan
 
 EDITS, MIN_WORDS, RECALL, SAMPLED, DRAWS = 0.2, 8, 0.99, 2, 4
-TRIALS, REPEATS = 512, 256
-BLOCK_CHARS = 8_000_000
+TRIALS, REPEATS = 1024, 256
+BLOCK_CHARS, ENTRIES = 8_000_000, 4_000_000
 
 _SPLIT = np.ones(256, np.bool_)
 _SPLIT[[*range(0x30, 0x3A), *range(0x41, 0x5B), *range(0x61, 0x7B), *range(0x80, 0x100)]] = False
@@ -101,25 +105,51 @@ def cgk_keys(span: np.ndarray, starts: np.ndarray, ends: np.ndarray, repeat: int
     return out
 
 
+class KeyTable:
+    """Items by LSH key, as two sorted arrays."""
+
+    def __init__(self, keys: np.ndarray, items: np.ndarray):
+        order = np.argsort(keys, kind="stable")
+        self.keys, self.items = keys[order], items[order].astype(np.int32)
+
+    def lookup(self, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(index into keys, item) of every entry that a key meets."""
+        lo, hi = np.searchsorted(self.keys, keys), np.searchsorted(self.keys, keys, "right")
+        n = hi - lo
+        at = np.repeat(lo - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
+        return np.repeat(np.arange(len(keys)), n), self.items[at]
+
+    def get(self, key: int, default=()):
+        found = self.lookup(np.array([key], np.uint64))[1].tolist()
+        return found or default
+
+
 class ItemIndex:
     """What workers need of a block of items: words, known triples, LSH tables per item length."""
 
     def __init__(self, ids: list, texts: list[str], edits: float = EDITS, min_words: int = MIN_WORDS, recall: float = RECALL, sampled: int = SAMPLED, seed: int = 5):
         words, first = word_hashes(pa.array(texts, pa.large_string()))
-        kept = [(i, words[a:b]) for i, a, b in zip(ids, first[:-1], first[1:]) if b - a >= min_words]
+        kept = [(i, words[a:b]) for i, a, b in zip(ids, first[:-1], first[1:]) if b > a]
         self.ids, self.words, self.edits = [i for i, _ in kept], [w for _, w in kept], edits
-        self.triples = np.unique(np.concatenate([wordscan.hash_runs(w, 3) for w in self.words])) if kept else np.empty(0, np.uint64)
+        by: dict[int, list[int]] = {}
+        for k, w in enumerate(self.words):
+            by.setdefault(len(w), []).append(k)
+        self.by_length = {n: own for n, own in by.items() if n >= min_words}
+        self.short = {n: KeyTable(np.array([wordscan.hash_runs(self.words[k], n)[0] for k in own], np.uint64), np.array(own)) for n, own in by.items() if n < min_words}
+        long_ = [self.words[k] for own in self.by_length.values() for k in own]
+        self.triples = np.unique(np.concatenate([wordscan.hash_runs(w, 3) for w in long_])) if long_ else np.empty(0, np.uint64)
         self.table = np.zeros(1 << 20, np.bool_)
         self.table[(self.triples >> np.uint64(44)).astype(np.int64)] = True
-        self.by_length: dict[int, list[int]] = {}
-        for k, w in enumerate(self.words):
-            self.by_length.setdefault(len(w), []).append(k)
         self.by_triple = {n: np.unique(np.concatenate([wordscan.hash_runs(self.words[k], 3) for k in own])) for n, own in self.by_length.items()}
-        self.plans: dict[int, list[tuple[np.ndarray, list[dict[int, list[int]]]]]] = {}
+        self.plans: dict[int, list[tuple[np.ndarray, list[KeyTable]]]] = {}
         rng = np.random.default_rng(seed)
         for n, own in sorted(self.by_length.items()):
             self.plans[n] = self._plan(n, own, recall, sampled, rng)
 
+    @property
+    def entries(self) -> int:
+        return sum(len(t.keys) for plan in self.plans.values() for _, tables in plan for t in tables)
+
     def limit(self, n: int) -> int:
         return int(self.edits * n)
 
@@ -153,15 +183,13 @@ class ItemIndex:
         out, missed = [], np.ones(trials, np.bool_)
         for r in range(REPEATS):
             steps = np.sort(rng.integers(0, max(2, 2 * n), (DRAWS, sampled)), axis=1)
-            tables: list[dict[int, list[int]]] = [{} for _ in range(DRAWS)]
-            for table, keys in zip(tables, cgk_keys(own_flat, own_at, own_at + n, r, steps)):
-                for k, key in zip(own, keys.tolist()):
-                    table.setdefault(key, []).append(k)
+            tables = [KeyTable(keys, np.array(own)) for keys in cgk_keys(own_flat, own_at, own_at + n, r, steps)]
             out.append((steps, tables))
             left = np.flatnonzero(missed)
             flat, at = np.append(np.concatenate([edited[t] for t in left]), np.uint64(0)), np.arange(len(left)) * n
             for table, keys in zip(tables, cgk_keys(flat, at, at + n, r, steps)):
-                missed[left] &= np.array([picks[t] not in table.get(g, ()) for t, g in zip(left.tolist(), keys.tolist())], np.bool_)
+                trial, item = table.lookup(keys)
+                missed[left[trial[item == np.array(picks)[left[trial]]]]] = False
             if d == 0 or missed.mean() <= 1 - recall:
                 return out
         raise ValueError(f"items of {n} words with {d} edits: recall {1 - missed.mean():.3f} after {REPEATS} repetitions, {recall} asked")
@@ -171,6 +199,14 @@ class ItemIndex:
         if not self.words:
             return []
         words, first = word_hashes(column)
+        out: dict[tuple[int, int], tuple[int, int]] = {}
+        for n, table in self.short.items():
+            starts = np.flatnonzero(wordscan.inside(first, n)) if len(words) >= n else np.empty(0, np.int64)
+            at, items = table.lookup(wordscan.hash_runs(words, n)[starts])
+            for s, item in zip(starts[at].tolist(), items.tolist()):
+                row = int(np.searchsorted(first, s, "right")) - 1
+                if (row, item) not in out and (words[s : s + n] == self.words[item]).all():
+                    out[row, item] = (0, s + n - int(first[row]))
         triple = wordscan.hash_runs(words, 3)
         at = np.flatnonzero(self.table[(triple >> np.uint64(44)).astype(np.int64)])
         at = at[np.isin(triple[at], self.triples)]
@@ -178,7 +214,6 @@ class ItemIndex:
         inside = at + 3 <= first[row + 1]
         every, rows = at[inside], row[inside]
         known = triple[every]
-        out: dict[tuple[int, int], tuple[int, int]] = {}
         for n in self.by_length:
             d, k = self.limit(n), self.needed(n)
             mine = np.isin(known, self.by_triple[n])
@@ -197,10 +232,9 @@ class ItemIndex:
             todo: dict[tuple[int, int], set[int]] = {}
             for r, (steps, tables) in enumerate(self.plans[n]):
                 for table, keys in zip(tables, cgk_keys(*near, r, steps)):
-                    hit = np.flatnonzero(np.isin(keys, np.fromiter(table, np.uint64, len(table))))
-                    for s, o, key in zip(starts[hit].tolist(), own[hit].tolist(), keys[hit].tolist()):
-                        for item in table[key]:
-                            todo.setdefault((o, item), set()).add(s)
+                    hit, items = table.lookup(keys)
+                    for s, o, item in zip(starts[hit].tolist(), own[hit].tolist(), items.tolist()):
+                        todo.setdefault((o, item), set()).add(s)
             for (o, item), places in todo.items():
                 best, reached = None, -1
                 for s in sorted(places):
@@ -216,13 +250,21 @@ class ItemIndex:
         return [(r, i, *v) for (r, i), v in out.items()]
 
 
-def _blocks(benchmark: DataFrame, item_col: str, text_col: str, block_chars: int):
+def _indexes(benchmark: DataFrame, item_col: str, text_col: str, block_chars: int, **options):
+    """The benchmark's items as indexes of bounded size."""
     rows = benchmark.select(F.col(item_col).alias("i"), F.coalesce(F.col(text_col), F.lit("")).alias("t"))
     total = rows.agg(F.sum(F.length("t"))).first()[0] or 0
     n = math.ceil(total / block_chars) or 1
     for k in range(n):
         part = rows if n == 1 else rows.where(F.pmod(F.xxhash64("i", "t"), F.lit(n)) == k)
-        yield part.collect()
+        todo = [part.collect()]  # about block_chars characters
+        while todo:
+            block = todo.pop()
+            index = ItemIndex([r["i"] for r in block], [r["t"] for r in block], **options)
+            if index.entries > ENTRIES and len(block) > 1:
+                todo += [block[: len(block) // 2], block[len(block) // 2 :]]
+            else:
+                yield index
 
 
 FOUND = "doc_id long, item_id long, distance int, end_word long"
@@ -234,17 +276,17 @@ def find(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text: st
     support.ship(spark)
     narrow = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text).alias("text_"))
     out = None
-    for block in _blocks(benchmark, item_col, item_text, block_chars):
-        index = spark.sparkContext.broadcast(ItemIndex([r["i"] for r in block], [r["t"] for r in block], **options))
+    for made in _indexes(benchmark, item_col, item_text, block_chars, **options):
+        index = spark.sparkContext.broadcast(made)
 
         def run(batches, index=index):
             ix = index.value
             for whole in batches:
                 for b in support.sub_batches(whole, "text_"):
-                    made = ix.search(b.column("text_"))
+                    hits = ix.search(b.column("text_"))
                     ids = b.column("doc_id").to_pylist()
                     yield pa.RecordBatch.from_arrays(
-                        [pa.array([ids[r] for r, *_ in made], pa.int64()), pa.array([ix.ids[i] for _, i, *_ in made], pa.int64()), pa.array([d for *_, d, _ in made], pa.int32()), pa.array([e for *_, e in made], pa.int64())],
+                        [pa.array([ids[r] for r, *_ in hits], pa.int64()), pa.array([ix.ids[i] for _, i, *_ in hits], pa.int64()), pa.array([d for *_, d, _ in hits], pa.int32()), pa.array([e for *_, e in hits], pa.int64())],
                         names=["doc_id", "item_id", "distance", "end_word"],
                     )
 
@@ -257,8 +299,8 @@ def clean(docs: DataFrame, benchmark: DataFrame, text: str = "text", item_col: s
     """docs without the rows whose text holds an item; all columns kept, no shuffle."""
     spark = docs.sparkSession
     support.ship(spark)
-    for block in _blocks(benchmark, item_col, item_text, block_chars):
-        index = spark.sparkContext.broadcast(ItemIndex([r["i"] for r in block], [r["t"] for r in block], **options))
+    for made in _indexes(benchmark, item_col, item_text, block_chars, **options):
+        index = spark.sparkContext.broadcast(made)
 
         def run(batches, index=index):
             for whole in batches:

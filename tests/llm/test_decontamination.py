@@ -100,3 +100,30 @@ def test_target_out_of_reach_is_an_error(monkeypatch):
         assert "recall" in str(e)
     else:
         raise AssertionError("no error")
+
+
+def test_find_equals_exhaustive_alignment(spark, monkeypatch):
+    """Every (document, item) pair of a small table, aligned in full."""
+    rnd = random.Random(12)
+    items = [prose(rnd, n) for n in (8, 9, 10, 15, 15, 22, 30)] + ["kappa1 mu2", "nu3 xi4 pi5 rho6", "", "zeta9"]
+    texts = [prose(rnd, 25) for _ in range(20)]
+    for k in range(90):
+        i = rnd.randrange(len(items))
+        n = len(items[i].split())
+        texts.append(f"{prose(rnd, rnd.randrange(9))}. {edited(rnd, items[i], rnd.randrange(int(0.2 * n) + 2)) if n else ''}; {prose(rnd, rnd.randrange(9))}")
+    split = lambda t: dc.word_hashes(pa.array([t]))[0].tolist()
+    want = {}
+    for d, t in enumerate(texts):
+        for i, x in enumerate(items):
+            a = split(x)
+            limit = int(0.2 * len(a)) if len(a) >= 8 else 0
+            if a and (best := semi_global(a, split(t))) <= limit:
+                want[d, i] = best
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)
+    bench = spark.createDataFrame(list(enumerate(items)), "item_id long, text string")
+    for entries in (dc.ENTRIES, 40):
+        monkeypatch.setattr(dc, "ENTRIES", entries)
+        got = {(r["doc_id"], r["item_id"]): r["distance"] for r in dc.find(docs, bench).collect()}
+        assert got.items() <= want.items() and len(got) >= 0.98 * len(want), entries
+        assert {k for k, v in want.items() if not v} <= got.keys()
+    assert len(want) > 60
