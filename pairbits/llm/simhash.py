@@ -12,9 +12,11 @@ spanning forest of its links, so its output is linear in its members; a key with
 into tiles and each pair of tiles is a task's work, so that no group has to fit one task and no link
 is lost.
 
-Groups are the connected components of the links, named by their smallest document id.
+Groups are the connected components of the links, named by their smallest document id.  What a
+fingerprint's group is, each row looks up in a memory-mapped store, so rows are never shuffled and a
+fingerprint that a third of all rows share is no hot key.
 
-Defined results: null, empty and blank texts have no shingle and fingerprint zero, linked like any
+Defined results: ids are integers; null, empty and blank texts have no shingle and fingerprint zero, linked like any
 other; a text with fewer words than a shingle is one shingle; a null id takes part but never
 names a group unless no other id is there; an empty table gives no rows; texts are read whole.
 """
@@ -236,24 +238,59 @@ def group(docs: DataFrame, id_col: str = "doc_id", text: str = "text", limit: in
     return group_prints(prints, limit, tile, segments)
 
 
-def _classes(prints: DataFrame, limit: int, tile: int, segments: int | None) -> DataFrame:
-    """(fingerprint, low, root): each distinct fingerprint, its smallest id, and its component."""
-    classes = support.checkpointed(prints.groupBy("fingerprint").agg(F.min("doc_id").alias("low")), "classes")
+def _classes(prints: DataFrame, best, limit: int, tile: int, segments: int | None) -> DataFrame:
+    """(fingerprint, best, root): each distinct fingerprint, the least of its rows, and its component."""
+    classes = support.checkpointed(prints.groupBy("fingerprint").agg(F.min(best).alias("best")), "classes")
     roots = components(links(classes.select("fingerprint"), limit, tile, segments))
-    return classes.join(roots, F.col("fingerprint") == F.col("node"), "left").select("fingerprint", "low", F.coalesce("root", "fingerprint").alias("root"))
+    named = classes.join(roots, F.col("fingerprint") == F.col("node"), "left").select("fingerprint", "best", F.coalesce("root", "fingerprint").alias("root"))
+    return support.checkpointed(named, "named")
+
+
+def _lookup(df: DataFrame, key: str, values: list[str]) -> support.HashStore:
+    """A store of df's longs under a unique long; keys are mixed, so that files fill evenly."""
+    support.ship(df.sparkSession)
+
+    def mix(batches):
+        for b in batches:
+            keys = wordscan.mix64(b.column(key).to_numpy().view(np.uint64)).view(np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(keys), *(b.column(v) for v in values)], names=["key", *values])
+
+    mixed = df.select(key, *values).mapInArrow(mix, "key long, " + ", ".join(f"{v} long" for v in values))
+    return support.build_store(mixed, f"by-{key}", "key", {v: "int64" for v in values}, df.count())
+
+
+def _found(store: support.HashStore, column) -> dict[str, np.ndarray]:
+    there, v = store.probe(wordscan.mix64(column.to_numpy().view(np.uint64)))
+    if not there.all():
+        raise ValueError("a fingerprint is missing from its store")
+    return v
 
 
 def group_prints(prints: DataFrame, limit: int = LIMIT, tile: int = TILE, segments: int | None = None) -> DataFrame:
     """prints: (doc_id, fingerprint). Copies share a fingerprint and are compared once."""
-    named = _classes(prints, limit, tile, segments)
-    lows = named.groupBy("root").agg(F.min("low").alias("component_id"))
-    named = named.join(lows, "root").select("fingerprint", "component_id")
-    return prints.join(named, "fingerprint").select("doc_id", "fingerprint", "component_id")
+    prints = prints.select(F.col("doc_id").cast("long").alias("doc_id"), "fingerprint")
+    named = _classes(prints, F.struct(F.col("doc_id").isNull().alias("none"), "doc_id"), limit, tile, segments)
+    lows = named.groupBy("root").agg(F.min("best").alias("low"))
+    roots = _lookup(lows.select("root", F.col("low.none").cast("long").alias("none"), F.coalesce("low.doc_id", F.lit(0)).cast("long").alias("low")), "root", ["none", "low"])
+
+    def by_root(batches):
+        for b in batches:
+            v = _found(roots, b.column("root"))
+            yield pa.RecordBatch.from_arrays([b.column("fingerprint"), pa.array(v["none"]), pa.array(v["low"])], names=["fingerprint", "none", "low"])
+
+    store = _lookup(named.select("fingerprint", "root").mapInArrow(by_root, "fingerprint long, none long, low long"), "fingerprint", ["none", "low"])
+
+    def by_print(batches):
+        for b in batches:
+            v = _found(store, b.column("fingerprint"))
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("fingerprint"), pa.array(v["low"], mask=v["none"] != 0)], names=["doc_id", "fingerprint", "component_id"])
+
+    return prints.mapInArrow(by_print, "doc_id long, fingerprint long, component_id long")
 
 
 def one_of_each(docs: DataFrame, id_col: str = "doc_id", text: str = "text", limit: int = LIMIT, shingle: int = SHINGLE, seed: int = SEED, tile: int = TILE, segments: int | None = None) -> DataFrame:
     """docs with one row of each group: the one of smallest id (a null id only where no other is
-    there); among rows of that id, the smallest fingerprint; among repeated rows, any. All columns
+    there); among rows of that id, the smallest fingerprint; among repeated rows, the first. All columns
     are kept."""
     names = docs.columns
     inner = docs.toDF(*[f"c{i}" for i in range(len(names))])
@@ -267,9 +304,16 @@ def one_of_each(docs: DataFrame, id_col: str = "doc_id", text: str = "text", lim
                 prints = fingerprints_of(b.column(own), shingle, seed).view(np.int64)
                 yield pa.RecordBatch.from_arrays([*b.columns, pa.array(prints)], names=schema.names)
 
-    marked = support.checkpointed(inner.mapInArrow(run, schema), "marked")
-    named = _classes(marked.select(F.col(id_).alias("doc_id"), F.col("mark_").alias("fingerprint")), limit, tile, segments)
-    first = named.groupBy("root").agg(F.min(F.struct(F.col("low").isNull().alias("none"), "low", "fingerprint")).alias("first"))
-    first = first.select(F.col("first.low").alias("low_"), F.col("first.fingerprint").alias("print_"))
-    kept = marked.join(first, (F.col("mark_") == F.col("print_")) & F.col(id_).eqNullSafe(F.col("low_")), "left_semi")
-    return kept.dropDuplicates([id_, "mark_"]).drop("mark_").toDF(*names)
+    marked = support.checkpointed(inner.mapInArrow(run, schema).withColumn("row_", F.monotonically_increasing_id()), "marked")
+    rows = marked.select(F.col(id_).alias("id"), F.col("mark_").alias("fingerprint"), "row_")
+    named = _classes(rows, F.struct(F.col("id").isNull().alias("none"), "id", "row_"), limit, tile, segments)
+    first = named.groupBy("root").agg(F.min(F.struct("best.none", "best.id", "fingerprint", "best.row_")).alias("k"))
+    store = _lookup(first.select(F.col("k.row_").alias("row_"), F.col("k.fingerprint").alias("fingerprint")), "row_", ["fingerprint"])
+    inner_schema, inner_names = T.StructType(inner.schema.fields), inner.columns
+
+    def take(batches):
+        for b in batches:
+            there, _ = store.probe(wordscan.mix64(b.column("row_").to_numpy().view(np.uint64)))
+            yield b.filter(pa.array(there)).select(inner_names)
+
+    return marked.select(*inner_names, "row_").mapInArrow(take, inner_schema).toDF(*names)

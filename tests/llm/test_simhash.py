@@ -62,6 +62,17 @@ def test_ring_filter_is_safe():
     assert sh.ring_viable(far, sh.segment_masks(6), 4, 3).mean() < 0.2
 
 
+def test_hot_fingerprint(spark):
+    """Most rows share one fingerprint; some rows have no id."""
+    rows = [(i, 7) for i in range(50, 400)] + [(3, 6), (None, 6), (None, 1 << 40), (9, (1 << 63) - 1)]
+    df = spark.createDataFrame(rows, "doc_id int, fingerprint long").repartition(5)
+    got = sh.group_prints(df, 4).collect()
+    assert len(got) == len(rows)
+    assert all(r["component_id"] == (9 if r["doc_id"] == 9 else 3) for r in got)
+    alone = spark.createDataFrame([(None, 5), (None, 5)], "doc_id long, fingerprint long")
+    assert [r["component_id"] for r in sh.group_prints(alone).collect()] == [None, None]
+
+
 def test_components_of_chains(spark):
     rows = [(i, i + 1) for i in range(0, 60)] + [(100, 200), (300, 200), (7, 7)]
     random.Random(2).shuffle(rows)
