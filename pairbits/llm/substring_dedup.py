@@ -10,12 +10,14 @@ starts anywhere else.  Every word that a repeating window covers is removed.
    ones join to passages.  The passages, each distinct repeated text about once, are cut into shards
    of bounded size, and a generalised suffix automaton of each shard is written as arrays to the
    shared folder, which is how shards are broadcast: workers memory-map them.
-3. Streaming.  Stretches of documents go to the shard that can hold them (salted, so that a popular
-   shard is read by many tasks), run through its automaton, and give matching statistics; where the
+3. Streaming.  Stretches of documents go to the shard that can hold them (salted by the shard's load,
+   so that a popular one is read by many tasks), run through its automaton, and give matching statistics; where the
    match reaches the window's length, the matched words form a span.  Spans are united per document
    and looked up in a last pass over the texts, so texts are never shuffled.
 
-All counts are hash aggregations with map-side combining; no group of copies is ever gathered.
+All counts are hash aggregations with map-side combining; no group of copies is ever gathered.  Rows
+of equal id and text, or of no id, may all stand for a window; each task hands on their passages once,
+and a shard takes each passage once.
 
 Defined results: null and blank texts have no words and keep nothing; texts shorter than a window
 lose nothing; a repeated row makes all its windows repeat; equal ids with different texts are kept
@@ -38,6 +40,7 @@ from . import support, wordscan
 
 WINDOW, ANCHOR = 35, 18
 SHARD_WINDOWS, SALTS, BLOCK_BITS = 200_000, 8, 16
+SALT_WINDOWS, SEEN = 1_000_000, 200_000
 
 
 class Words:
@@ -265,11 +268,14 @@ def repeated_spans(docs: DataFrame, id_col: str = "doc_id", text: str = "text",
                 n = np.diff(np.append(lead, len(hashes)))
                 yield pa.RecordBatch.from_arrays([pa.array(hashes[lead].view(np.int64)), pa.array(rank[lead]), pa.array(n.astype(np.int32))], names=["key", "rank", "n"])
 
-    repeats = narrow.mapInArrow(windows, "key long, rank long, n int").groupBy("key").agg(F.min("rank").alias("rank"), F.sum("n").alias("n")).where("n > 1").select("key", "rank")
+    repeats = narrow.mapInArrow(windows, "key long, rank long, n int").groupBy("key").agg(F.min("rank").alias("rank"), F.sum("n").alias("n")).where("n > 1")
     repeats = support.checkpointed(repeats, "windows")
     total = repeats.count()
-    window_store = support.build_store(repeats, "window-store", "key", {"rank": "int64"}, total)
+    window_store = support.build_store(repeats.select("key", "rank"), "window-store", "key", {"rank": "int64"}, total)
     shards = max(1, -(-total // shard_windows))
+    loads = repeats.groupBy((F.shiftright("rank", 32) % F.lit(shards)).alias("shard")).agg(F.sum("n").alias("load"))
+    # shards of more than SALTS times SALT_WINDOWS occurrences: one number each, few by definition
+    popular = {r[0]: -(-r[1] // SALT_WINDOWS) for r in loads.where(F.col("load") > SALTS * SALT_WINDOWS).collect()}
     folder = support.mounted(support.shared_dir(spark, "automata"))
 
     def found(b):
@@ -289,36 +295,43 @@ def repeated_spans(docs: DataFrame, id_col: str = "doc_id", text: str = "text",
         return pa.ListArray.from_arrays(pa.array(offsets), pa.array(scan.words[flat].view(np.int64)))
 
     def passages(batches):
+        seen: set[int] = set()
         for whole in batches:
             for b in support.sub_batches(whole, "text_"):
                 scan, at, row, rank, own = found(b)
                 mine = rank == own
                 at, rank = at[mine], rank[mine]
                 begin, sizes, lead = _stretches(at, rank >> 32, window)
-                yield pa.RecordBatch.from_arrays([pa.array(shard_of(rank[lead], shards)), words_of(scan, begin, sizes)], names=["shard", "words"])
+                name = wordscan.mix64(rank[lead].view(np.uint64) ^ wordscan.mix64(sizes.astype(np.uint64) ^ scan.words[begin])).view(np.int64)
+                new = np.array([not (x in seen or seen.add(x)) for x in name.tolist()], np.bool_)
+                if len(seen) > SEEN:
+                    seen.clear()
+                yield pa.RecordBatch.from_arrays([pa.array(shard_of(rank[lead[new]], shards)), pa.array(name[new]), words_of(scan, begin[new], sizes[new])], names=["shard", "name", "words"])
 
     def construct(batches):
         held: list[np.ndarray] = []
-        now, done = None, 0
+        now, last, done = None, None, 0
 
         def close():
             Automaton.build(held).save(f"{folder}/{now:08d}")
 
         for b in batches:
-            for s, words in zip(b.column("shard").to_pylist(), b.column("words")):
+            for s, name, words in zip(b.column("shard").to_pylist(), b.column("name").to_pylist(), b.column("words")):
                 if s != now:
                     if held:
                         close()
                         done += 1
-                    held, now = [], s
-                held.append(words.values.to_numpy(zero_copy_only=False).view(np.uint64))
+                    held, now, last = [], s, None
+                if name != last:
+                    held.append(words.values.to_numpy(zero_copy_only=False).view(np.uint64))
+                last = name
         if held:
             close()
             done += 1
         yield pa.RecordBatch.from_arrays([pa.array([done], pa.int64())], names=["done"])
 
-    reference = narrow.mapInArrow(passages, "shard long, words array<long>")
-    reference.repartition(shards, "shard").sortWithinPartitions("shard").mapInArrow(construct, "done long").agg(F.sum("done")).collect()
+    reference = narrow.mapInArrow(passages, "shard long, name long, words array<long>")
+    reference.repartition(shards, "shard").sortWithinPartitions("shard", "name").mapInArrow(construct, "done long").agg(F.sum("done")).collect()
 
     def stretches(batches):
         for whole in batches:
@@ -329,9 +342,11 @@ def repeated_spans(docs: DataFrame, id_col: str = "doc_id", text: str = "text",
                 r = row[lead]
                 prints = _print(scan)
                 ids = b.column("doc_id").take(pa.array(r))
+                mixed = wordscan.mix64(prints[r].view(np.uint64) + begin.astype(np.uint64)) >> np.uint64(2)
+                salt = (mixed % np.array([popular.get(x, SALTS) for x in shard[lead].tolist()], np.uint64)).astype(np.int64)
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(shard[lead]), ids, pa.array(prints[r]), pa.array(begin - scan.first[r]), words_of(scan, begin, sizes)],
-                    names=["shard", "doc_id", "print_", "begin", "words"],
+                    [pa.array(shard[lead]), pa.array(salt), ids, pa.array(prints[r]), pa.array(begin - scan.first[r]), words_of(scan, begin, sizes)],
+                    names=["shard", "salt", "doc_id", "print_", "begin", "words"],
                 )
 
     def stream(batches):
@@ -366,8 +381,7 @@ def repeated_spans(docs: DataFrame, id_col: str = "doc_id", text: str = "text",
                     spans[lo + r] += [base + low, base + int(long[l]) + 1]
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("print_"), pa.array(spans, pa.list_(pa.int64()))], names=["doc_id", "print_", "spans_"])
 
-    moved = narrow.mapInArrow(stretches, "shard long, doc_id long, print_ long, begin long, words array<long>")
-    moved = moved.withColumn("salt", F.pmod(F.xxhash64("doc_id", "print_", "begin"), F.lit(SALTS)))
+    moved = narrow.mapInArrow(stretches, "shard long, salt long, doc_id long, print_ long, begin long, words array<long>")
     moved = moved.repartition("shard", "salt").sortWithinPartitions("shard").drop("salt")
     return moved.mapInArrow(stream, SPANS)
 
@@ -406,9 +420,12 @@ class SpanStore:
         found, v = self.store.probe(keys)
         out: list = [None] * len(keys)
         parts = self.store.part_of(keys)
+        flats: dict[int, np.ndarray] = {}  # a file is opened once for a batch
         for i in np.flatnonzero(found & (v["check"].astype(np.uint64) == check)).tolist():
-            flat = np.load(self.store.file(int(parts[i]), "flat"), mmap_mode="r")
-            out[i] = np.array(flat[int(v["begin"][i]) : int(v["begin"][i] + v["size"][i])])
+            p = int(parts[i])
+            if p not in flats:
+                flats[p] = np.load(self.store.file(p, "flat"), mmap_mode="r")
+            out[i] = np.array(flats[p][int(v["begin"][i]) : int(v["begin"][i] + v["size"][i])])
         return out
 
 
@@ -433,10 +450,10 @@ def span_store(spans: DataFrame) -> SpanStore:
                 held.setdefault(p, []).append((k, c, x))
         for p, rows in held.items():
             store.write(p, np.array([r[0] for r in rows], np.int64).view(np.uint64), np.array([r[1] for r in rows], np.int64).view(np.uint64), [r[2] for r in rows])
-        yield pa.RecordBatch.from_arrays([pa.array([len(held)], pa.int64())], names=["files"])
+        yield pa.RecordBatch.from_arrays([pa.array(list(held), pa.int64())], names=["part"])
 
     rows = united.mapInArrow(keyed, "part long, key long, check long, spans_ array<long>")
-    rows.repartition(1 << bits, "part").mapInArrow(save, "files long").agg(F.sum("files")).collect()
+    store.store.parts = support.written(rows.repartition(1 << bits, "part").mapInArrow(save, "part long"), 1 << bits)
     return store
 
 

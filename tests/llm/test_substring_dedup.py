@@ -46,6 +46,17 @@ def test_small_windows_and_many_shards(spark):
     check(df, rows, window=5, anchor=5, shard_windows=1000)
 
 
+def test_copies_without_ids(spark, monkeypatch):
+    """Rows that no id tells apart, and shards so popular that they are salted further."""
+    rnd = random.Random(7)
+    texts = [" ".join(rnd.choice("abcdefgh") for _ in range(60)) for _ in range(3)]
+    rows = [(None, texts[k % 3]) for k in range(50)] + [(5, texts[0])] * 20 + [(6, texts[1] + " x " + texts[2])]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(6)
+    monkeypatch.setattr(sd, "SALT_WINDOWS", 20)
+    monkeypatch.setattr(sd, "SEEN", 2)
+    check(df, rows, shard_windows=9)
+
+
 def test_remove_keeps_columns(odd_docs, odd_texts):
     out = sd.remove(odd_docs)
     assert out.columns == odd_docs.columns
