@@ -6,7 +6,8 @@ occurrences are merged left to right, and only the lists of the neighbouring pai
 
 Defined results: a null text counts as empty and has no tokens; texts are encoded whole, whatever
 their length; repeated rows give repeated results; an empty table gives no rows.  The vocabulary
-file is a parameter (a `tokenizers` JSON file of a byte-level BPE without normaliser).
+file is a parameter (a `tokenizers` JSON file of a byte-level BPE without normaliser); input columns
+named as the outputs (ids, n_tokens, round_trip...) are replaced, all others are kept.
 """
 
 from __future__ import annotations
@@ -153,7 +154,7 @@ def coder(path: str) -> PairIndexBPE:
 
 
 def encode(docs: DataFrame, path: str, text: str = "text", out: str = "ids") -> DataFrame:
-    """Adds the array of token ids; all other columns are kept."""
+    """Adds the array of token ids; columns of other names are kept."""
     return _mapped(docs, path, text, T.StructType([T.StructField(out, T.ArrayType(T.IntegerType()))]), lambda c, texts: [_ids_column(c.encode(texts))])
 
 
