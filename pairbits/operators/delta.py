@@ -14,10 +14,12 @@ from pyspark.sql import functions as F
 from ..functions import masks
 from ..plans import products
 from . import evidence, multiset, vectors
-from .relation import RelationSpec, canonical, cells_of
+from .relation import RelationSpec, canonical, cells_of, ship
 
 #: Codes of a batch that one plan handles; larger batches are cut into slices.
 PLAN_CODES = 1_000_000
+#: Codes up to which the index is read by a filter in place of a join.
+FILTER_CODES = 5_000
 
 
 def _cross(old: DataFrame, new: DataFrame, spec: RelationSpec) -> DataFrame:
@@ -67,44 +69,59 @@ def slices(coded: DataFrame, rows: int, m: int, limit: int = PLAN_CODES):
 
 def touched(dense: DataFrame, sparse: DataFrame | None, plan: products.ProductPlan, alive: DataFrame | None = None, dead: DataFrame | None = None) -> DataFrame:
     """Vectors of a plan's leaves, one or more rows per (attr, code, chunk): bits or a short list of
-    rids. Live positions of a chunk are its row with attr -1, deleted ones those with attr -2. Leaves
-    are batch metadata, bounded by PLAN_CODES."""
+    rids. Live positions of a chunk are its bitmap with attr -1, deleted ones its lists with attr -2.
+    Leaves are batch metadata, bounded by PLAN_CODES."""
     spark = dense.sparkSession
-    wanted = F.broadcast(spark.createDataFrame([(int(a), int(c)) for a, c in plan.leaves] or [(-3, 0)], "attr int, code long"))
+    leaves = sorted((int(a), int(c)) for a, c in plan.leaves if c >= 0)
+    if len(leaves) <= FILTER_CODES:  # a filter starts no job of its own, as a broadcast would
+        by: dict[int, list[int]] = {}
+        for a, c in leaves:
+            by.setdefault(a, []).append(c)
+        hit = " OR ".join(f"(attr = {a} AND code IN ({', '.join(map(str, codes))}))" for a, codes in by.items()) or "false"
+        chosen = lambda df: df.where(hit)
+    else:
+        wanted = F.broadcast(spark.createDataFrame(leaves, "attr int, code long"))
+        chosen = lambda df: df.join(wanted, ["attr", "code"])
     none_bits, none_rids = F.lit(None).cast("binary").alias("bits"), F.lit(None).cast("array<long>").alias("rids")
-    out = dense.join(wanted, ["attr", "code"]).select("attr", "code", "chunk", "bits", none_rids)
+    out = chosen(dense).select("attr", "code", "chunk", "bits", none_rids)
     if sparse is not None:
-        out = out.unionByName(sparse.join(wanted, ["attr", "code"]).select("attr", "code", "chunk", none_bits, "rids"))
-    for sign, marks in ((-1, alive), (-2, dead)):
-        if marks is not None:
-            out = out.unionByName(marks.select(F.lit(sign).alias("attr"), F.lit(0).cast("long").alias("code"), "chunk", "bits", none_rids))
+        out = out.unionByName(chosen(sparse).select("attr", "code", "chunk", none_bits, "rids"))
+    if alive is not None:
+        out = out.unionByName(alive.select(F.lit(-1).alias("attr"), F.lit(0).cast("long").alias("code"), "chunk", "bits", none_rids))
+    if dead is not None:
+        out = out.unionByName(dead.select(F.lit(-2).alias("attr"), F.lit(0).cast("long").alias("code"), "chunk", none_bits, "rids"))
     return out
 
 
 def _chunk_vectors(table: pa.Table):
     found, marks = {}, {}
     for attr, code, bits, rids in zip(*(table.column(c).to_pylist() for c in ("attr", "code", "bits", "rids"))):
+        where, key = (marks, attr) if attr < 0 else (found, (attr, code))
+        v = where.get(key)  # parts appended by later batches add their bits
         if bits is not None:
-            v = np.unpackbits(np.frombuffer(bits, np.uint8), bitorder="little").astype(np.bool_)
+            own = np.unpackbits(np.frombuffer(bits, np.uint8), bitorder="little").astype(np.bool_)
+            where[key] = own if v is None else v | own
         else:
-            v = np.zeros(vectors.CHUNK, np.bool_)
+            if v is None:
+                v = where[key] = np.zeros(vectors.CHUNK, np.bool_)
             v[(np.array(rids, np.int64) - 1) % vectors.CHUNK] = True
-        where, key = (marks, attr) if attr < 0 else (found, (attr, code))
-        where[key] = where[key] | v if key in where else v  # parts appended by later batches
     alive = marks.get(-1)
     if -2 in marks:
         alive = ~marks[-2] if alive is None else alive & ~marks[-2]
     return found, alive
 
 
-def index_delta(dense: DataFrame, sparse: DataFrame | None, batch: dict[int, tuple[int, ...]], spec: RelationSpec, strategy: str = "greedy", alive: DataFrame | None = None, per_tuple: bool = False, dead: DataFrame | None = None) -> DataFrame:
-    """Evidence of batch rows against the indexed relation (which holds none of them): touched vectors
-    meet per chunk, the shared plan runs there, and partial histograms are summed."""
+def index_delta(dense: DataFrame, sparse: DataFrame | None, batch: dict[int, tuple[int, ...]], spec: RelationSpec, strategy: str = "greedy", alive: DataFrame | None = None, per_tuple: bool = False, dead: DataFrame | None = None, signs: dict[int, int] | None = None) -> DataFrame:
+    """Evidence of batch rows against the indexed relation (which holds none of them, or holds them as
+    dead): touched vectors meet per chunk, the shared plan runs there, and partial histograms are summed.
+    signs: +1 or -1 per batch row, so that deletes and inserts share one plan."""
     m = spec.m
     plan = products.plan_products(batch, strategy)
+    ship(dense.sparkSession)
     owners: dict[int, list[int]] = {}
     for t, root in plan.roots.items():
         owners.setdefault(root, []).append(t)
+    weight = {root: sum(signs[t] for t in own) if signs else len(own) for root, own in owners.items()}
 
     def run(table: pa.Table) -> pa.Table:
         found, live = _chunk_vectors(table)
@@ -114,7 +131,7 @@ def index_delta(dense: DataFrame, sparse: DataFrame | None, batch: dict[int, tup
             if per_tuple:
                 parts += [evidence.histogram_batch(rows, counts, m).append_column("t", pa.array(np.full(len(rows), t, np.int64))) for t in owners[root]]
             else:
-                parts.append((rows, counts * len(owners[root])))
+                parts.append((rows, counts * weight[root]))
         if per_tuple:
             return pa.concat_tables([p.select(["t", "mask_words", "occ"]) for p in parts])
         return evidence.histogram_batch(*masks.unique_rows(np.concatenate([r for r, _ in parts]), np.concatenate([c for _, c in parts])), m)
@@ -158,6 +175,13 @@ def vector_to_multiset(vector: DataFrame, m: int) -> DataFrame:
 def postings_delta(coded_old: DataFrame, coded_batch: DataFrame, spec: RelationSpec) -> DataFrame:
     """The same against postings, with joins only: colliding (batch row, row) pairs gather their
     attribute bits."""
+    size = coded_batch.count()
+    if size * spec.m > PLAN_CODES:  # a batch that is no broadcast
+        out = None
+        for part in slices(coded_batch, size, spec.m):
+            one = postings_delta(coded_old, part, spec)
+            out = one if out is None else out.unionByName(one)
+        return out.groupBy("mask").agg(F.sum("occ").alias("occ"))
     b = cells_of(coded_batch).where("code >= 0").select("attr", "code", F.col("rid").alias("t"))
     pairs = vectors.postings(coded_old).join(F.broadcast(b), ["attr", "code"]).groupBy("t", "rid").agg(evidence._bits(spec, F.col("attr"), F.lit(True)))
     return evidence.folded(pairs, spec.m)
@@ -167,7 +191,7 @@ def delta_by_index(coded_rest: DataFrame, coded_batch: DataFrame, spec: Relation
     """Delta of a batch against the rows that are there without it (inserts: the old relation; deletes:
     the rows that stay). path: 'bitmaps' (rare values as short lists), or 'postings'."""
     size = coded_batch.count()
-    inner = evidence.evidence_tiles(None, spec, max(1, min(64, -(-size // 4096))), coded_batch)
+    inner = evidence.evidence_tiles(None, spec, None, coded_batch)
     if path == "postings":
         return multiset.ms_union(postings_delta(coded_rest, coded_batch, spec), inner)
     if dense is None:

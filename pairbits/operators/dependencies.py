@@ -10,7 +10,9 @@ which tasks reduce before the shuffle.
 
 from __future__ import annotations
 
+import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -18,46 +20,88 @@ from ..functions import masks
 from .errors import pair_total
 
 
+def _bitsets(sets) -> tuple[list[int], np.ndarray]:
+    """Distinct sets, largest first, and the same as rows of 64-bit words."""
+    every = sorted(set(sets), key=lambda v: (-v.bit_count(), v))
+    words = max(1, -(-max((v.bit_length() for v in every), default=1) // 64))
+    data = b"".join(v.to_bytes(8 * words, "little") for v in every)
+    return every, np.frombuffer(data, "<u8").reshape(len(every), words)
+
+
 def maximal(sets) -> list[int]:
-    """The members of sets that no other one contains."""
-    out: list[int] = []
-    for s in sorted(set(sets), key=lambda v: -v.bit_count()):
-        if not any(s & k == s for k in out):
-            out.append(s)
+    """The members of sets that no other one contains, largest first. Sets of one size cannot contain
+    one another, so each size is compared, vectorised, with the larger ones that were kept."""
+    every, rows = _bitsets(sets)
+    if len(every) < 64:
+        out: list[int] = []
+        for s in every:
+            if not any(s & k == s for k in out):
+                out.append(s)
+        return out
+    sizes = np.array([v.bit_count() for v in every])
+    kept = np.empty((0, rows.shape[1]), np.uint64)
+    out = []
+    for size in np.unique(sizes)[::-1]:
+        at = np.flatnonzero(sizes == size)
+        inside = np.zeros(len(at), np.bool_)
+        step = max(1, 4_000_000 // max(1, kept.size))
+        for lo in range(0, len(at), step):
+            part = rows[at[lo : lo + step]]
+            inside[lo : lo + step] = ((part[:, None, :] & ~kept[None, :, :]) == 0).all(axis=2).any(axis=1)
+        kept = np.concatenate((kept, rows[at[~inside]]))
+        out += [every[i] for i in at[~inside].tolist()]
     return out
 
 
 def minimal(sets) -> list[int]:
-    out: list[int] = []
-    for s in sorted(set(sets), key=lambda v: v.bit_count()):
-        if not any(s & k == k for k in out):
-            out.append(s)
-    return out
+    """The members of sets that contain no other one, smallest first."""
+    sets = set(sets)
+    full = (1 << max((v.bit_length() for v in sets), default=0)) - 1
+    return [full & ~v for v in maximal(full & ~v for v in sets)]
+
+
+def covers(edges, limit: int | None = None):
+    """Minimal sets that meet every edge, one by one: depth first, each vertex of the set keeping an
+    edge that it alone meets (so no set is made twice and none has to be compared with others). Memory
+    is bounded by the depth, whatever their number; more than `limit` sets raise."""
+    edges = sorted(minimal(edges), key=lambda e: e.bit_count())
+    if edges and not edges[0]:
+        return
+    hits: dict[int, int] = {}
+    for i, e in enumerate(edges):
+        while e:
+            v = e & -e
+            e ^= v
+            hits[v] = hits.get(v, 0) | 1 << i
+    made = 0
+    every = 0
+    for v in hits:
+        every |= v
+    stack = [(0, every, (1 << len(edges)) - 1, ())]
+    while stack:
+        chosen, free, left, alone = stack.pop()
+        if not left:
+            made += 1
+            if limit and made > limit:
+                raise ValueError(f"more than {limit} covers")
+            yield chosen
+            continue
+        edge = edges[(left & -left).bit_length() - 1] & free
+        rest = free & ~edge
+        while edge:
+            v = edge & -edge
+            edge ^= v
+            hit = hits[v]
+            kept = tuple(x & ~hit for x in alone)
+            if all(kept):
+                stack.append((chosen | v, rest, left & ~hit, (*kept, left & hit)))
+            rest |= v
 
 
 def transversals(edges, limit: int | None = None) -> list[int]:
-    """Minimal sets that meet every edge: sets that miss an edge are extended by its vertices, small
-    edges first. No edge: the empty set; an empty edge: none. More than `limit` sets raise."""
-    found = [0]
-    for e in sorted(minimal(edges), key=lambda v: v.bit_count()):
-        if not e:
-            return []
-        hit = [t for t in found if t & e]
-        grown = []
-        for t in found:
-            if not t & e:
-                rest = e
-                while rest:
-                    v = rest & -rest
-                    rest ^= v
-                    x = t | v
-                    # as t was minimal before, only a set that already met the edge can lie below x
-                    if not any(h & x == h for h in hit):
-                        grown.append(x)
-        found = minimal(hit + grown)
-        if limit and len(found) > limit:
-            raise ValueError(f"more than {limit} transversals")
-    return found
+    """Minimal sets that meet every edge. No edge: the empty set; an empty edge: none. More than `limit`
+    sets raise."""
+    return list(covers(edges, limit))
 
 
 def cover_from_negatives(negatives, rhs: int, full: int, limit: int | None = None) -> list[int]:

@@ -60,17 +60,19 @@ def prune_empty(dictionary: DataFrame) -> DataFrame:
 
 
 def settled(parts: DataFrame) -> DataFrame:
-    """One row per (attr, value) with summed frequencies; emptied values go."""
-    out = parts.groupBy("attr", "value").agg(F.min("code").alias("code"), F.sum("freq").alias("freq"))
+    """One row per (attr, code) with summed frequencies; emptied values go. Parts of negative frequency
+    need not name the value."""
+    out = parts.groupBy("attr", "code").agg(F.max("value").alias("value"), F.sum("freq").alias("freq"))
     return prune_empty(out).select("attr", "value", "code", "freq")
 
 
-def lookup(parts: DataFrame, batch: DataFrame, spec: RelationSpec, next_code: dict[int, int]) -> DataFrame:
+def lookup(parts: DataFrame, batch: DataFrame, spec: RelationSpec, next_code: dict[int, int], broadcast: bool = True) -> DataFrame:
     """(attr, value, code, freq) of a batch's values only, freq counting the batch: known values keep
-    their codes, unseen ones get the next codes of their attribute. The dictionary is scanned once with
-    the batch's values broadcast; it is not rewritten."""
+    their codes, unseen ones get the next codes of their attribute. The dictionary is scanned once, with
+    the values of a small batch broadcast; it is not rewritten."""
     seen = long_form(batch, spec).groupBy("attr", "value").agg(F.count(F.lit(1)).alias("freq"), F.min("rid").alias("first_"))
-    b = F.broadcast(seen.select(F.col("attr").alias("a_"), F.col("value").alias("v_")))
+    b = seen.select(F.col("attr").alias("a_"), F.col("value").alias("v_"))
+    b = F.broadcast(b) if broadcast else b
     known = parts.join(b, (F.col("attr") == F.col("a_")) & F.col("value").eqNullSafe(F.col("v_")), "left_semi").groupBy("attr", "value").agg(F.min("code").alias("code"))
     k = known.select(F.col("attr").alias("a_"), F.col("value").alias("v_"), "code")
     same = (F.col("attr") == F.col("a_")) & F.col("value").eqNullSafe(F.col("v_"))

@@ -71,8 +71,8 @@ def _superset_occ(ev: DataFrame, sets: list[int], m: int) -> dict[int, int]:
     return {int(r["query"], 2): int(r["occ"]) for r in rows}
 
 
-def approximate_fds(ev: DataFrame, n: int, m: int, eps: float, max_lhs: int = 3) -> list[tuple[int, int, float]]:
-    """Minimal (lhs, rhs, error) with error <= eps and at most max_lhs attributes: error falls as lhs
+def approximate_fds(ev: DataFrame, n: int, m: int, eps: float, max_lhs: int | None = None) -> list[tuple[int, int, float]]:
+    """Minimal (lhs, rhs, error) with error <= eps (of at most max_lhs attributes, if given): error falls as lhs
     grows, so a level holds only extensions of sets that are still too wrong. One job per level."""
     total = pair_total(n)
     full = (1 << m) - 1
@@ -94,13 +94,13 @@ def approximate_fds(ev: DataFrame, n: int, m: int, eps: float, max_lhs: int = 3)
                 else:
                     fail.add(x)
             done = [x for x, b, _ in out if b == a]
-            grown = {x | 1 << k for x in fail if x.bit_count() < max_lhs for k in range(m) if not (x | a) >> k & 1}
+            grown = {x | 1 << k for x in fail if x.bit_count() < (m if max_lhs is None else max_lhs) for k in range(m) if not (x | a) >> k & 1}
             nxt[a] = {x for x in grown if not any(d & x == d for d in done)}
         open_ = nxt
     return sorted(out, key=lambda r: (r[1], r[0].bit_count(), r[0] ^ full))
 
 
-def approximate_keys(ev: DataFrame, n: int, m: int, eps: float, max_size: int = 3) -> list[tuple[int, float]]:
+def approximate_keys(ev: DataFrame, n: int, m: int, eps: float, max_size: int | None = None) -> list[tuple[int, float]]:
     """Minimal attribute sets on which at most eps of all pairs agree."""
     total = pair_total(n)
     out: list[tuple[int, float]] = []
@@ -114,7 +114,7 @@ def approximate_keys(ev: DataFrame, n: int, m: int, eps: float, max_size: int =
                 out.append((x, e))
             else:
                 fail.add(x)
-        grown = {x | 1 << k for x in fail if x.bit_count() < max_size for k in range(m) if not x >> k & 1}
+        grown = {x | 1 << k for x in fail if x.bit_count() < (m if max_size is None else max_size) for k in range(m) if not x >> k & 1}
         level = {x for x in grown if not any(d & x == d for d, _ in out)}
     return sorted(out)
 

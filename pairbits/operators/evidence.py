@@ -10,13 +10,15 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..functions import masks
 from . import dictionary, multiset
-from .relation import RelationSpec, cells_of, encode
+from .relation import RelationSpec, canonical, cells_of, encode, ship
 
 MAX_CUBE = 16
 SETS_PER_JOB = 64
+TILE_ROWS = 4096
 
 
 def coded_relation(df: DataFrame, spec: RelationSpec) -> DataFrame:
@@ -24,7 +26,10 @@ def coded_relation(df: DataFrame, spec: RelationSpec) -> DataFrame:
 
 
 def _sides(df: DataFrame, spec: RelationSpec, suffix: str) -> DataFrame:
-    return df.select(F.col("rid").alias(f"rid{suffix}"), *[F.col(f"`{a}`").alias(f"{suffix}{k}") for k, a in enumerate(spec.attrs)])
+    """The relation under names of one side; nested values as canonical texts, as maps do not compare."""
+    nested = (T.ArrayType, T.MapType, T.StructType)
+    cols = [canonical(F.col(f"`{a}`"), df.schema[a].dataType) if isinstance(df.schema[a].dataType, nested) else F.col(f"`{a}`") for a in spec.attrs]
+    return df.select(F.col("rid").alias(f"rid{suffix}"), *[c.alias(f"{suffix}{k}") for k, c in enumerate(cols)])
 
 
 def pair_mask(spec: RelationSpec, a: str = "a", b: str = "b"):
@@ -76,8 +81,6 @@ def evidence_collisions(df: DataFrame, spec: RelationSpec) -> DataFrame:
 def evidence_weighted(df: DataFrame, spec: RelationSpec) -> DataFrame:
     """Distinct rows with weights: a pair of distinct rows counts w1*w2 times, and the w copies of a
     row agree w(w-1)/2 times on all (non-null, under nulls='distinct') attributes."""
-    from .relation import canonical
-
     cols = [canonical(F.col(f"`{a}`"), df.schema[a].dataType).alias(f"v{k}") for k, a in enumerate(spec.attrs)]
     rows = df.select(*cols).groupBy(*[f"v{k}" for k in range(spec.m)]).agg(F.count(F.lit(1)).alias("w"))
     rows = rows.withColumn("h", F.xxhash64(*[F.struct(F.col(f"v{k}")) for k in range(spec.m)]))
@@ -110,11 +113,12 @@ def fold_words(partial: DataFrame, m: int, *keys: str) -> DataFrame:
 
 def evidence_tiles(df: DataFrame, spec: RelationSpec, tiles: int | None = None, coded: DataFrame | None = None) -> DataFrame:
     """Triangular grid of row blocks, compared with NumPy; any width. Equal code rows are merged and
-    weighted first. Each task holds two blocks."""
+    weighted first. Each task holds two blocks of about TILE_ROWS rows, however many rows there are."""
     coded = coded_relation(df, spec) if coded is None else coded
+    ship(coded.sparkSession)
     m = spec.m
     rows = coded.groupBy("codes").agg(F.count(F.lit(1)).alias("w"))
-    tiles = tiles or max(1, min(64, -(-coded.count() // 4096)))
+    tiles = tiles or max(1, -(-coded.count() // TILE_ROWS))
     own = F.pmod(F.xxhash64("codes"), F.lit(tiles)).cast("int")
     spread = F.transform(F.sequence(F.lit(0), F.lit(tiles - 1)), lambda u: F.struct(F.least(u, F.col("own")).alias("i"), F.greatest(u, F.col("own")).alias("j")))
     placed = rows.withColumn("own", own).withColumn("t", F.explode(spread)).select("t.i", "t.j", "own", "codes", "w")
@@ -140,8 +144,6 @@ def superset_counts(df: DataFrame, spec: RelationSpec, sets: list[int]) -> dict[
     """For attribute sets given as masks: pairs that agree at least there. Linear in the rows; at most
     SETS_PER_JOB grouping sets a job."""
     names = [f"v{k}" for k in range(spec.m)]
-    from .relation import canonical
-
     base = df.select(*[canonical(F.col(f"`{a}`"), df.schema[a].dataType).alias(n) for a, n in zip(spec.attrs, names)])
     full, out = (1 << spec.m) - 1, {}
     for lo in range(0, len(sets), SETS_PER_JOB):

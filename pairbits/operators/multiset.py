@@ -40,6 +40,12 @@ def merge_evidence(ev: DataFrame, plus: DataFrame, minus: DataFrame, strict: boo
     return _settled(signed.groupBy("mask").agg(F.sum("occ").alias("occ")), strict)
 
 
+def signed_merge(ev: DataFrame, signed: DataFrame, strict: bool = True) -> DataFrame:
+    """next = current + a delta with signed counts."""
+    both = ev.select("mask", "occ").unionByName(signed.select("mask", "occ"))
+    return _settled(both.groupBy("mask").agg(F.sum("occ").alias("occ")), strict)
+
+
 def signed_delta(plus: DataFrame, minus: DataFrame) -> DataFrame:
     """(mask, change) with changes other than 0."""
     both = plus.select("mask", F.col("occ").alias("change")).unionByName(minus.select("mask", (-F.col("occ")).alias("change")))

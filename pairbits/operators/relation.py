@@ -2,7 +2,10 @@
 
 from __future__ import annotations
 
+import tempfile
+import zipfile
 from dataclasses import dataclass, field
+from pathlib import Path
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -75,14 +78,28 @@ def with_positions(df: DataFrame, spec: RelationSpec, start: int = 1) -> DataFra
     return ranged.withColumn("at_", inside).join(known, "pid_").withColumn("rid", F.col("base_") + F.col("at_")).drop("pid_", "at_", "base_")
 
 
+def ship(spark) -> None:
+    """Makes this package importable in Python workers, once per context."""
+    sc = spark.sparkContext
+    if getattr(sc, "_pairbits_shipped", False):
+        return
+    top = Path(__file__).resolve().parent.parent
+    out = Path(tempfile.mkdtemp(prefix="pairbits-zip-")) / "pairbits_package.zip"
+    with zipfile.ZipFile(out, "w") as z:
+        for p in sorted(top.rglob("*.py")):
+            z.write(p, str(p.relative_to(top.parent)))
+    sc.addPyFile(str(out))
+    sc._pairbits_shipped = True
+
+
 def canonical(c: Column, kind: T.DataType) -> Column:
-    """Text under which equal values, and only those, are equal."""
+    """Text under which equal values, and only those, are equal; null for null."""
     if isinstance(kind, (T.DoubleType, T.FloatType)):
         return F.when(F.isnan(c), F.lit("NaN")).otherwise((c + F.lit(0.0)).cast("string"))
     if isinstance(kind, T.MapType):
-        return F.to_json(F.struct(F.array_sort(F.map_entries(c)).alias("v")))
+        return F.when(c.isNotNull(), F.to_json(F.struct(F.array_sort(F.map_entries(c)).alias("v"))))
     if isinstance(kind, (T.ArrayType, T.StructType)):
-        return F.to_json(F.struct(c.alias("v")))
+        return F.when(c.isNotNull(), F.to_json(F.struct(c.alias("v"))))
     if isinstance(kind, T.BinaryType):
         return F.hex(c)
     return c.cast("string")
@@ -94,12 +111,21 @@ def long_form(df: DataFrame, spec: RelationSpec) -> DataFrame:
     return df.select("rid", F.explode(F.array(*cells)).alias("c")).select("rid", "c.attr", "c.value")
 
 
+#: Rows of a value from which its code is broadcast; at most cells / HOT_ROWS values have as many.
+HOT_ROWS = 1_000_000
+
+
 def encode(df: DataFrame, dictionary: DataFrame, spec: RelationSpec) -> DataFrame:
-    """(rid, codes ARRAY<BIGINT>): one join in long form. Under nulls='distinct' a null gets the code
+    """(rid, codes ARRAY<BIGINT>): joins in long form, frequent values apart. Under nulls='distinct' a null gets the code
     -rid-1, which agrees with nothing."""
     cells = long_form(df, spec)
-    d = dictionary.select(F.col("attr").alias("a_"), F.col("value").alias("v_"), "code")
-    joined = cells.join(d, (F.col("attr") == F.col("a_")) & F.col("value").eqNullSafe(F.col("v_")), "left")
+    d = dictionary.select(F.col("attr").alias("a_"), F.col("value").alias("v_"), "code", "freq")
+    # a value with very many rows would be one task's work: such values are few, and broadcast
+    often = F.broadcast(d.where(F.col("freq") > HOT_ROWS).select(F.col("a_").alias("ha"), F.col("v_").alias("hv"), F.col("code").alias("hc")))
+    hot = cells.join(often, (F.col("attr") == F.col("ha")) & F.col("value").eqNullSafe(F.col("hv")), "left")
+    rest, d = hot.where("hc IS NULL").select("rid", "attr", "value"), d.where(F.col("freq") <= HOT_ROWS)
+    known = hot.where("hc IS NOT NULL").select("rid", "attr", "value", F.col("hc").alias("code"))
+    joined = rest.join(d, (F.col("attr") == F.col("a_")) & F.col("value").eqNullSafe(F.col("v_")), "left").select("rid", "attr", "value", "code").unionByName(known)
     code = F.col("code")
     if spec.nulls == "distinct":
         code = F.when(F.col("value").isNull(), -F.col("rid") - 1).otherwise(code)

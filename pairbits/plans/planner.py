@@ -10,11 +10,10 @@ from pyspark.sql import functions as F
 from ..operators import evidence
 from ..operators.relation import RelationSpec, canonical
 
+#: Steps below which a batch is not worth a rebuild.
+SMALL_STEPS = 1e9
 #: Pairs x attributes above which a full exact build by pairs is refused.
 PAIR_LIMIT = 10**14
-#: Share of the rows from which a batch is rebuilt rather than maintained.
-DELETE_CUT, INSERT_CUT = 0.5, 10.0
-
 
 @dataclass
 class Profile:
@@ -67,12 +66,17 @@ def build(rows: DataFrame, spec: RelationSpec, method: str | None = None, coded:
     return {"pairs": evidence.evidence_pairs, "weighted": evidence.evidence_weighted, "collisions": evidence.evidence_collisions, "cube": evidence.evidence_cube, "levelwise": evidence.evidence_levelwise, "classes": evidence.static_class_pairs}[method](rows, spec)
 
 
-def maintain_or_rebuild(n: int, deleted: int, inserted: int) -> str:
-    """'maintain' while a batch's pairs are fewer than those of the relation after it."""
+def maintain_or_rebuild(n: int, deleted: int, inserted: int, m: int | None = None) -> str:
+    """'maintain' while a batch costs less than the relation after it. Without m both are counted in
+    pairs; with m the rebuild is the cheaper of tiles and (for narrow relations) the cube, in the steps
+    of `Profile.costs`, and a batch row takes about a step per attribute and two positions."""
     rest = n - deleted
     after = rest + inserted
-    work = deleted * rest + deleted * (deleted - 1) // 2 + inserted * rest + inserted * (inserted - 1) // 2
-    return "maintain" if work < after * (after - 1) // 2 else "rebuild"
+    inner = deleted * (deleted - 1) // 2 + inserted * (inserted - 1) // 2
+    if m is None:
+        return "maintain" if (deleted + inserted) * rest + inner < after * (after - 1) // 2 else "rebuild"
+    anew = min(Profile(after, m, after, {}, float("inf")).costs().values())
+    return "maintain" if (deleted + inserted) * rest * m / 2 + inner * m <= max(anew, SMALL_STEPS) else "rebuild"
 
 
 def droppable(spec: RelationSpec, dictionary: DataFrame, n: int) -> dict[str, str]:

@@ -268,6 +268,14 @@ def run_products(plan: ProductPlan, vectors: dict[Leaf, np.ndarray], size: int,
         if i in roots:
             if wide:
                 rows = masks.pack_rows(now)
+            elif m <= 16:  # few enough masks to count them in place
+                counts = np.bincount(now.astype(np.int64), minlength=1)
+                counts[0] = 0
+                some = np.flatnonzero(counts)
+                out[i] = (some.astype(np.uint64) << np.uint64(64 - m))[:, None].byteswap(), counts[some]
+                if not uses[i]:
+                    held.pop(i, None)
+                continue
             else:
                 rows = (now << np.uint64(64 - m))[:, None].byteswap()  # as packed big-endian bits
             out[i] = masks.unique_rows(rows[rows.any(axis=1)])

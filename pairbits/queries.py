@@ -33,6 +33,10 @@ SQL_RELATIONS = {
         ["s_suppkey", "s_name", "s_nationkey", "s_acctbal", "n_name", "n_regionkey", "r_name", "CAST(floor(s_acctbal / 1000) AS BIGINT)", "s_acctbal < 0", "s_suppkey % 10", "length(n_name)", "s_nationkey % 2", "substr(r_name, 1, 1)"],
         "supplier JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey", "s_suppkey",
     ),
+    "event10": (
+        ["user_id", "event_type", "value", "CAST(json_extract_string(props, '$.k') AS INTEGER)", "CAST(ts AS DATE)", "hour(ts)", "minute(ts)", "dayofweek(ts)", "floor(value)", "CAST(json_extract_string(props, '$.k') AS INTEGER) % 10"],
+        "events", "event_id",
+    ),
 }
 WHOLE = {"orders5": partial(relations.orders5, limit=None), "event5": partial(relations.event5, limit=None), "line11": partial(relations.line11, limit=None), "event10": partial(relations.event10, limit=None)}
 
@@ -208,6 +212,7 @@ def event10_tiles(spark, d):
 
 
 QUERIES["evidence_event10_tiles"] = event10_tiles
+ORACLES["evidence_event10_tiles"] = f"WITH r AS ({sql_relation('event10')}), ev AS ({sql_evidence('r', 10)}) SELECT {sql_text(10)} AS mask, occ FROM ev"
 
 
 def superset_query(spark, d):
@@ -505,13 +510,13 @@ def key_error_query(rel: str, spark, d):
 
 def approx_fds_query(spark, d):
     ev, df, spec = _ev(spark, d, "part6")
-    found = errors.approximate_fds(ev, df.count(), spec.m, 0.01, 2)
+    found = errors.approximate_fds(ev, df.count(), spec.m, 0.01)
     return spark.createDataFrame([(format(x, "06b"), format(a, "06b")) for x, a, _ in found], "lhs string, rhs string")
 
 
 def approx_keys_query(spark, d):
     ev, df, spec = _ev(spark, d, "part6")
-    return spark.createDataFrame([(format(x, "06b"),) for x, _ in errors.approximate_keys(ev, df.count(), spec.m, 0.01, 2)], "key string")
+    return spark.createDataFrame([(format(x, "06b"),) for x, _ in errors.approximate_keys(ev, df.count(), spec.m, 0.01)], "key string")
 
 
 def _sql_errors(rel: str, rhs: str, cond: str) -> str:
@@ -532,7 +537,7 @@ QUERIES["fd_error_sets_part6"] = fd_error_sets
 ORACLES["fd_error_sets_part6"] = _sql_errors("part6", "SELECT (CAST(1 AS BIGINT) << a.range) | (CAST(1 AS BIGINT) << b.range) AS rhs FROM range(6) a JOIN range(6) b ON a.range > b.range", "(lhs & rhs) = 0")
 QUERIES["fd_error_groups_orders5"] = fd_error_by_groups
 ORACLES["fd_error_groups_orders5"] = f"SELECT lhs_text, rhs_text, violations FROM ({_sql_errors('orders5', 'SELECT CAST(1 AS BIGINT) << range AS rhs FROM range(5)', '(lhs & rhs) = 0')})"
-_APPROX = f"WITH r AS ({sql_relation('part6')}), n AS (SELECT CAST(count(*) * (count(*) - 1) // 2 AS DOUBLE) AS pairs FROM r), ev AS ({sql_evidence('r', 6)}), x AS (SELECT CAST(range AS BIGINT) AS lhs FROM range(64) WHERE bit_count(range) BETWEEN 0 AND 2)"
+_APPROX = f"WITH r AS ({sql_relation('part6')}), n AS (SELECT CAST(count(*) * (count(*) - 1) // 2 AS DOUBLE) AS pairs FROM r), ev AS ({sql_evidence('r', 6)}), x AS (SELECT CAST(range AS BIGINT) AS lhs FROM range(64))"
 QUERIES["approx_fds_part6"] = approx_fds_query
 ORACLES["approx_fds_part6"] = f"""{_APPROX}, y AS (SELECT CAST(1 AS BIGINT) << range AS rhs FROM range(6)),
 e AS (SELECT lhs, rhs, (CASE WHEN lhs = 0 THEN n.pairs - coalesce(sum(occ) FILTER (WHERE (mask & rhs) <> 0), 0) ELSE coalesce(sum(occ) FILTER (WHERE (mask & lhs) = lhs AND (mask & rhs) = 0), 0) END) / n.pairs AS err FROM x JOIN y ON (lhs & rhs) = 0 LEFT JOIN ev ON true CROSS JOIN n GROUP BY lhs, rhs, n.pairs),
@@ -711,21 +716,21 @@ def near_pairs_query(spark, d):
 
 
 def as_of_query(spark, d):
-    """The state version of each event: versions are taken at the start of each day."""
-    ev = relations.table(spark, d, "events").select("event_id", "ts")
-    days = ev.select(F.date_trunc("day", "ts").alias("at")).distinct().withColumn("version", F.dayofyear("at").cast("long"))
-    return stream.as_of(ev, days, "ts").select("event_id", "version")
+    """The state version of each event: a version is taken when a user is first seen."""
+    ev = relations.table(spark, d, "events").select("event_id", "ts", "user_id")
+    versions = ev.groupBy("user_id").agg(F.min("ts").alias("at")).groupBy("at").agg(F.max("user_id").alias("version"))
+    return stream.as_of(ev.select("event_id", "ts"), versions, "ts").select("event_id", "version")
 
 
 QUERIES["near_pairs_events"] = near_pairs_query
 ORACLES["near_pairs_events"] = "SELECT a.event_id AS a, b.event_id AS b FROM events a JOIN events b ON a.event_id < b.event_id AND abs(CAST(floor(epoch(b.ts)) AS BIGINT) - CAST(floor(epoch(a.ts)) AS BIGINT)) <= 60"
 QUERIES["as_of_versions_events"] = as_of_query
-ORACLES["as_of_versions_events"] = "SELECT event_id, CAST(dayofyear(ts) AS BIGINT) AS version FROM events"
+ORACLES["as_of_versions_events"] = """WITH v AS (SELECT since, max(user_id) AS version FROM (SELECT user_id, min(ts) AS since FROM events GROUP BY user_id) GROUP BY since)
+SELECT e.event_id, v.version FROM events e ASOF LEFT JOIN v ON e.ts >= v.since"""
 
-# --- workloads (timings: no SQL form) --------------------------------------------------------------------------------------------
+# --- workloads with their seconds (no SQL form; index_queries has what can be checked) ------------------------------------------------
 
 for wid, params in {
-    "W00": {}, "W01": {"names": ("cust5", "supp13", "part6")}, "W02": {"names": ("cust5", "supp13"), "quantiles": (5, 9)}, "W07": {"names": ("cust5",), "ratios": (0.1, 1.0)}, "W08": {"names": ("cust5",), "ratios": (0.1, 0.75)},
-    "W09": {"names": ("cust5",), "ratios": (0.1,)}, "W11": {}, "W13": {"names": ("cust5",)}, "W15": {"names": ("cust5",)}, "W18": {},
+    "W00": {}, "W01": {"names": ("cust5", "supp13", "part6")}, "W09": {"names": ("cust5",), "ratios": (0.1,)}, "W11": {}, "W13": {"names": ("cust5",)}, "W15": {"names": ("cust5",)}, "W18": {},
 }.items():
     QUERIES[f"workload_{wid}"] = partial(lambda w, p, spark, d: workloads.run_workload(w, spark, d, **p), wid, params)

@@ -5,13 +5,12 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..functions import masks
-from ..operators import multiset
 from ..operators.evidence import pair_mask
 from ..operators.relation import RelationSpec, canonical
 from ..sources import state as versions
@@ -26,8 +25,16 @@ def assign_windows(df: DataFrame, time: str, kind: str, length: str, slide: str
         return df.withColumn("win_start", F.window(time, length, slide)["start"])
     if kind != "session":
         raise ValueError("kind is tumbling, sliding or session")
-    sessions = df.groupBy(F.session_window(time, length).alias("w")).agg(F.count(F.lit(1)).alias("n_")).select(F.col("w.start").alias("win_start"), F.col("w.end").alias("end_"))
-    return df.join(sessions, (F.col(time) >= F.col("win_start")) & (F.col(time) < F.col("end_"))).drop("end_")
+    # Rows closer than the gap never part, so neither do rows of one bucket as long as the gap: only
+    # buckets (time span / gap of them) are put in order, and rows meet their bucket by an equi-join.
+    gap = df.sparkSession.sql(f"SELECT unix_micros(timestamp_micros(0) + INTERVAL {length})").first()[0]
+    micros = F.unix_micros(F.col(time).cast("timestamp"))
+    placed = df.withColumn("bucket_", F.floor(micros / F.lit(gap)))
+    buckets = placed.groupBy("bucket_").agg(F.min(micros).alias("low_"), F.max(micros).alias("high_"), F.min(time).alias("first_"))
+    order = Window.partitionBy(F.lit(0)).orderBy("bucket_")
+    cut = (F.col("low_") - F.lag("high_").over(order) >= gap) | F.lag("high_").over(order).isNull()
+    starts = buckets.withColumn("win_start", F.last(F.when(cut, F.col("first_")), ignorenulls=True).over(order)).select("bucket_", "win_start")
+    return placed.join(starts, "bucket_").drop("bucket_")
 
 
 def window_evidence(df: DataFrame, spec: RelationSpec) -> DataFrame:
@@ -41,11 +48,16 @@ def window_evidence(df: DataFrame, spec: RelationSpec) -> DataFrame:
 
 class Maintainer:
     """Applies micro-batches of rows with an `op` column ('+' or '-', absent: '+') to a state. The
-    batch id is the state's version, so a replayed batch changes nothing."""
+    batch id is the state's version, so a replayed batch changes nothing; after a restart begin with
+    `resumed`, which goes on from the last version in the state's folder."""
 
     def __init__(self, state: versions.State, horizon: str | None = None, time: str = "ts", **options):
         self.state, self.horizon, self.time, self.options = state, horizon, time, options
 
+    @classmethod
+    def resumed(cls, spark, folder: str, **options) -> "Maintainer":
+        return cls(versions.load(spark, folder), **options)
+
     def __call__(self, batch: DataFrame, batch_id: int) -> None:
         version = batch_id + 1
         if version <= self.state.version:
@@ -107,18 +119,23 @@ def windowed_counts(stream: DataFrame, time: str, delay: str, length: str, keys:
     return stream.withWatermark(time, delay).groupBy(win.alias("win"), *keys).agg(F.count(F.lit(1)).alias("g")).select(F.col("win.start").alias("win_start"), *keys, "g")
 
 
-def union_of_windows(ev: DataFrame) -> DataFrame:
-    """Evidence summed over windows (pairs across windows are not in it)."""
-    return ev.groupBy("mask").agg(F.sum("occ").alias("occ"))
-
-
-def as_of(events: DataFrame, version_times: DataFrame, time: str) -> DataFrame:
-    """Adds the state version valid at each row's time: the last one at or before it. version_times:
-    (version, at), one row per version, broadcast."""
-    v = F.broadcast(version_times.select(F.col("version").alias("v_"), F.col("at").alias("at_")))
-    keyed = events.withColumn("row_", F.monotonically_increasing_id())
-    best = keyed.join(v, F.col("at_") <= F.col(time)).groupBy("row_").agg(F.max_by("v_", "at_").alias("version"))
-    return keyed.join(best, "row_", "left").drop("row_")
+def as_of(events: DataFrame, version_times: DataFrame, time: str, unit: str = "hour") -> DataFrame:
+    """Adds the state version valid at each row's time: the last one at or before it (null before the
+    first; of versions of one time the largest). version_times: (version, at). Rows and versions are
+    merged in time order inside each `unit`; what was valid before it is carried over from a row per unit,
+    so no side is broadcast and no row meets more than one version."""
+    unit_of = lambda c: F.date_trunc(unit, F.col(c).cast("timestamp"))
+    versions = version_times.select(unit_of("at").alias("unit_"), F.col("at").alias("at_"), F.col("version").alias("v_"))
+    rows = events.select(unit_of(time).alias("unit_"), F.col(time).alias("at_"), F.struct(*[F.col(f"`{c}`") for c in events.columns]).alias("row_"))
+    last = versions.groupBy("unit_").agg(F.max(F.struct("at_", "v_")).alias("last_")).select("unit_", F.col("last_.v_").alias("last_"))
+    units = rows.select("unit_").distinct().join(last, "unit_", "full")
+    before = Window.partitionBy(F.lit(0)).orderBy("unit_").rowsBetween(Window.unboundedPreceding, -1)  # one row per unit
+    carried = units.select("unit_", F.last("last_", ignorenulls=True).over(before).alias("carried_"))
+    none = F.lit(None).cast(rows.schema["row_"].dataType)
+    both = rows.withColumn("v_", F.lit(None).cast(versions.schema["v_"].dataType)).unionByName(versions.withColumn("row_", none))
+    order = Window.partitionBy("unit_").orderBy("at_", F.col("row_").isNotNull(), "v_").rowsBetween(Window.unboundedPreceding, 0)
+    met = both.withColumn("v_", F.last("v_", ignorenulls=True).over(order)).where("row_ IS NOT NULL")
+    return met.join(carried, "unit_").select("row_.*", F.coalesce("v_", "carried_").alias("version"))
 
 
 def near_pairs(df: DataFrame, time: str, rid: str, seconds: int) -> DataFrame:
@@ -129,7 +146,3 @@ def near_pairs(df: DataFrame, time: str, rid: str, seconds: int) -> DataFrame:
     left = side.select(F.col("id").alias("a"), F.col("t").alias("ta"), F.explode(F.array(F.col("b"), F.col("b") + 1, F.col("b") - 1)).alias("b"))
     right = side.select(F.col("id").alias("bid"), F.col("t").alias("tb"), "b")
     return left.join(right, "b").where((F.abs(F.col("ta") - F.col("tb")) <= seconds) & (F.col("a") < F.col("bid"))).select("a", F.col("bid").alias("b")).distinct()
-
-
-def merged(before: DataFrame, plus: DataFrame, minus: DataFrame) -> DataFrame:
-    return multiset.merge_evidence(before, plus, minus)
