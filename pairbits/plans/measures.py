@@ -8,6 +8,7 @@ from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..operators import vectors
 from ..operators.relation import RelationSpec
@@ -19,13 +20,17 @@ class Timed:
     seconds: float
     checksum: int | None
     value: object = None
+    agreements: int | None = None
 
 
-def checksum(ev: DataFrame) -> tuple[int, int]:
-    """(distinct masks, order-free checksum of masks and counts): the action that ends a timed run, so
-    that lazy evaluation hides no work and rivals can be compared."""
-    n, s = ev.agg(F.count(F.lit(1)), F.coalesce(F.bit_xor(F.xxhash64(F.to_json(F.struct("mask")), F.col("occ").cast("long"))), F.lit(0))).first()
-    return n, s
+def checksum(ev: DataFrame) -> tuple[int, int, int | None]:
+    """(distinct masks, order-free checksum of masks and counts, equal values over all pairs): the action
+    that ends a timed run, so that lazy evaluation hides no work and rivals can be compared. Equal values
+    (occurrences times size) follow from group sizes too; None where masks are texts."""
+    kind = ev.schema["mask"].dataType
+    size = F.bit_count("mask") if isinstance(kind, T.LongType) else F.aggregate("mask", F.lit(0), lambda acc, w: acc + F.bit_count(w)) if isinstance(kind, T.ArrayType) else F.lit(None).cast("int")
+    n, s, a = ev.agg(F.count(F.lit(1)), F.coalesce(F.bit_xor(F.xxhash64(F.to_json(F.struct("mask")), F.col("occ").cast("long"))), F.lit(0)), F.sum(F.col("occ") * size)).first()
+    return n, s, None if isinstance(kind, T.StringType) else int(a or 0)
 
 
 def timed(run: Callable[[], object], limit: float | None = None) -> Timed:
@@ -33,13 +38,13 @@ def timed(run: Callable[[], object], limit: float | None = None) -> Timed:
     began = time.perf_counter()
     try:
         value = run()
-        mark = checksum(value)[1] if isinstance(value, DataFrame) else None
+        _, mark, agreements = checksum(value) if isinstance(value, DataFrame) else (None, None, None)
     except Exception as e:
         from ..operators.lattice import TimeLimit
 
         return Timed("over time" if isinstance(e, TimeLimit) else "crashed", time.perf_counter() - began, None, None if isinstance(e, TimeLimit) else e)
     seconds = time.perf_counter() - began
-    return Timed("finished" if limit is None or seconds <= limit else "over time", seconds, mark, value)
+    return Timed("finished" if limit is None or seconds <= limit else "over time", seconds, mark, value, agreements)
 
 
 def characteristics(rows: DataFrame, spec: RelationSpec, ev: DataFrame) -> dict:

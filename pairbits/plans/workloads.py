@@ -12,7 +12,7 @@ from ..operators.relation import RelationSpec
 from ..sources import relations, state
 from . import measures, planner, products
 
-SCHEMA = "wid string, relation string, n long, m int, batch long, ratio double, op string, method string, repeat int, status string, seconds double, pairs long, distinct_masks long, value_vectors long, products long, checksum long"
+SCHEMA = "wid string, relation string, n long, m int, batch long, ratio double, op string, method string, repeat int, status string, seconds double, pairs long, distinct_masks long, value_vectors long, products long, checksum long, agreements long"
 #: Relations that are slices of their table by default; workloads take them whole.
 SLICED = ("orders5", "line11", "line15", "event5", "event10")
 TALL, WIDE = ("line15", "event10"), ("nest109", "doc222")
@@ -21,9 +21,10 @@ TALL, WIDE = ("line15", "event10"), ("nest109", "doc222")
 class Log:
     def __init__(self, wid: str):
         self.wid, self.rows = wid, []
+        self.advice: dict = {}  # what the planner says of a relation and ratio
 
     def add(self, relation, n, m, batch, ratio, op, method, timed: measures.Timed, repeat=0, pairs=None, masks=None, vecs=None, prods=None):
-        self.rows.append((self.wid, relation, n, m, batch, ratio, op, method, repeat, timed.status, timed.seconds, pairs, masks, vecs, prods, timed.checksum))
+        self.rows.append((self.wid, relation, n, m, batch, ratio, op, method, repeat, timed.status, timed.seconds, pairs, masks, vecs, prods, timed.checksum, timed.agreements))
 
     def frame(self, spark: SparkSession) -> DataFrame:
         return spark.createDataFrame(self.rows, SCHEMA)
@@ -180,7 +181,7 @@ def against_static(spark, d, log: Log, names=("line15",), op="insert", ratios=(0
             for method, run in (("index", incremental), ("naive", naive), ("static", static)):
                 if method != "naive" or spec.m <= 63:
                     log.add(name, n, spec.m, b, ratio, op, method, measures.timed(run), pairs=pairs)
-            log.add(name, n, spec.m, b, ratio, op, f"planner: {planner.maintain_or_rebuild(n, 0 if op == 'insert' else b, b if op == 'insert' else 0)}", measures.Timed("finished", 0.0, None))
+            log.advice[name, ratio] = planner.maintain_or_rebuild(n, 0 if op == "insert" else b, b if op == "insert" else 0, spec.m)
 
 
 def against_lattice(spark, d, log: Log, names=("event10",), ratios=(0.01, 0.1, 1.0), limit=None, seconds=60.0, base=None, derive=True):
@@ -279,18 +280,40 @@ def monitoring(spark, d, log: Log):
 
     t = measures.timed(lambda: fd_timeline_events(spark, d).select(F.concat_ws("|", "day", "dependency").alias("mask"), F.col("violations").alias("occ")))
     log.add("events", 0, 3, 0, 0.0, "timeline", "groups", t)
+    # one order in a hundred gets another status: how far the errors of o_orderstatus rise
+    rows, spec = _load(spark, d, "orders5")
+    hit = F.pmod(F.xxhash64("rid"), F.lit(100)) == 0
+    dirty = rows.withColumn("o_orderstatus", F.when(hit, F.concat(F.lit("x"), "o_orderstatus")).otherwise(F.col("o_orderstatus")))
+    asked = [(spec.bit(x), spec.bit("o_orderstatus")) for x in spec.attrs if x != "o_orderstatus"]
+    for what, df in (("clean", rows), ("corrupted", dirty)):
+        def run(df=df):
+            out = errors.fd_error_groups(df, spec, asked)
+            return spark.createDataFrame([(format(x, "05b"), v) for (x, _), v in out.items()], "mask string, occ long")
+        log.add("orders5", rows.count(), spec.m, 0, 0.01 if what == "corrupted" else 0.0, "errors", what, measures.timed(run))
     t = measures.timed(lambda: source_impact_documents(spark, d).select(F.col("source").alias("mask"), F.col("violations_all").alias("occ")))
     log.add("documents", 0, 3, 0, 0.0, "leave one out", "groups", t)
 
 
 def near_copies(spark, d, log: Log):
-    """Texts as a wide, dirty relation: prefixes of the text as nested columns."""
-    docs = relations.table(spark, d, "documents")
-    cols = [F.substring("text", 1, k).alias(f"p{k}") for k in (4, 8, 16, 32, 64, 128)]
-    df = docs.select((F.col("doc_id") + 1).alias("rid"), "lang", "source", *cols)
-    spec = RelationSpec.infer(df, "doc_prefix", ["rid"])
-    t = measures.timed(lambda: evidence.evidence_tiles(df, spec))
-    log.add("documents", df.count(), spec.m, 0, 0.0, "build", "tiles", t)
+    """Texts as dirty relations: coarser and coarser forms of whole texts as nested columns."""
+    forms = {
+        "whole": lambda t: t, "lower": F.lower, "letters": lambda t: F.regexp_replace(F.lower(t), "[^a-z]", ""), "shape": lambda t: F.regexp_replace(F.regexp_replace(t, r"\p{L}+", "w"), r"\d+", "9"),
+        "size": F.length, "words": lambda t: F.size(F.split(t, r"\s+")),
+    }
+    for name, key, text, more in (("documents", "doc_id", "text", ("lang", "source")), ("pages", "page_id", "html", ("url",)), ("benchmark", "item_id", "text", ()), ("conversations", None, "text", ("role", "turn"))):
+        docs = relations.table(spark, d, name)
+        cols = [F.xxhash64(f(F.col(text))).alias(f"f_{n}") for n, f in forms.items()]
+        if key:
+            df = docs.select((F.col(key) + 1).cast("long").alias("rid"), *more, *cols)
+        else:
+            from ..operators.relation import with_positions
+
+            bare = docs.select(*more, *cols)
+            df = with_positions(bare, RelationSpec(name, tuple(bare.columns)))
+        df = state.checkpointed(df, name)
+        spec = RelationSpec(name, tuple(c for c in df.columns if c != "rid"), ("rid",))
+        t = measures.timed(lambda: planner.build(df, spec))
+        log.add(name, df.count(), spec.m, 0, 0.0, "build", "planned", t)
 
 
 WORKLOADS: dict[str, Callable] = {
