@@ -26,6 +26,7 @@ from . import support
 #: The pre-tokenisation pattern of this family of vocabularies.
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 CACHE = 400_000
+PIECE = 1 << 20  # bytes of text encoded at once
 
 
 def byte_symbols() -> list[str]:
@@ -213,7 +214,7 @@ def _mapped(docs: DataFrame, path: str, text: str, fields: T.StructType, columns
     def run(batches):
         c = coder(path)
         for whole in batches:
-            for b in support.sub_batches(whole, text):
+            for b in support.sub_batches(whole, text, PIECE):
                 made = columns(c, [t or "" for t in b.column(text).to_pylist()])
                 yield pa.RecordBatch.from_arrays([*(b.column(n) for n in names), *made], names=schema.names)
 
