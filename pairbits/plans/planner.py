@@ -31,7 +31,7 @@ class Profile:
             "weighted": self.distinct_rows**2 / 2 * self.m * 4,
         }
         if self.m <= 12:
-            out["cube"] = self.n * 2.0**self.m * 20
+            out["cube"] = self.n * 2.0**self.m * 20 + 2.0**self.m * 4e6  # jobs of some grouping sets each
         return out
 
 
