@@ -35,6 +35,7 @@ from pyspark.sql import types as T
 from . import support, wordscan
 
 SEED, SHINGLE, LIMIT, TILE = 42, 4, 4, 4096
+HOT_NODES = 1000
 
 
 def fingerprints_of(column, shingle: int = SHINGLE, seed: int = SEED) -> np.ndarray:
@@ -207,26 +208,38 @@ def _edges(pairs):
     return pa.RecordBatch.from_arrays([pa.array(x[:, 0].copy()), pa.array(x[:, 1].copy())], names=["a", "b"])
 
 
+def _beside(edges: DataFrame, low: DataFrame, rows: int) -> DataFrame:
+    """edges (a, b) with the m of their a; low has (a, m, n), n being how many of the edges, `rows` at
+    most, have that a. Nodes of over rows / HOT_NODES edges, fewer than HOT_NODES by that, are broadcast; their
+    edges are dealt by a hash of both ends, where no node's edges meet in one task."""
+    hot = low.where(F.col("n") * HOT_NODES > rows).select("a", F.col("m").alias("near"))
+    known = edges.join(F.broadcast(hot), "a", "left")
+    dealt = known.withColumn("k", F.when(F.col("near").isNull(), F.col("a")).otherwise(F.xxhash64("a", "b")))
+    return dealt.join(low.select(F.col("a").alias("k"), "m"), "k", "left").select("a", "b", F.coalesce("near", "m").alias("m"))
+
+
 def components(edges: DataFrame) -> DataFrame:
     """(node, root) for every node of the edges (columns a, b); root is the component's smallest
-    node. Alternating large-star and small-star steps; each round is written to the shared folder."""
+    node. Alternating large-star and small-star steps; each step is written to the shared folder."""
 
-    def large(e):
+    def large(e, n):
         both = e.select("a", "b").unionByName(e.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        low = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
-        return both.join(low, "a").where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
+        low = both.groupBy("a").agg(F.least("a", F.min("b")).alias("m"), F.count(F.lit(1)).alias("n"))
+        return _beside(both, low, 2 * n).where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
 
-    def small(e):
+    def small(e, n):
         down = e.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
-        low = down.groupBy("a").agg(F.min("b").alias("m"))
-        moved = down.join(low, "a").where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b"))
+        low = down.groupBy("a").agg(F.min("b").alias("m"), F.count(F.lit(1)).alias("n"))
+        moved = _beside(down, low, n).where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b"))
         return moved.unionByName(low.select("a", F.col("m").alias("b"))).distinct()
 
     now = support.checkpointed(edges.where("a <> b").select("a", "b"), "edges")
-    mark = None
+    mark, n = None, now.count()
     while True:
-        now = support.checkpointed(small(large(now)), "edges")
-        sign = tuple(now.agg(F.count(F.lit(1)), F.sum(F.hash("a", "b").cast("long")), F.sum(F.xxhash64("a", "b") % 1000003)).first())
+        for step in (large, small):
+            now = support.checkpointed(step(now, n), "edges")
+            n = now.count()
+        sign = (n, *now.agg(F.sum(F.hash("a", "b").cast("long")), F.sum(F.xxhash64("a", "b") % 1000003)).first())
         if sign == mark:
             return now.select(F.col("a").alias("node"), F.col("b").alias("root"))
         mark = sign
