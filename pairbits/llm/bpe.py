@@ -1,8 +1,9 @@
 """Byte-level BPE encoding and decoding with a pair occurrence index.
 
 The distinct pre-tokens of a batch are laid out as one chain of symbols.  An index maps each
-mergeable pair to its positions; the active ranks are taken in ascending order, each pair's
-occurrences are merged left to right, and only the lists of the neighbouring pairs change.
+mergeable pair to its positions; the active ranks are taken in ascending order, all of a pair's
+occurrences are merged at once by NumPy (of overlapping ones each second, from the left), and only
+the lists of the neighbouring pairs change.
 
 Defined results: a null text counts as empty and has no tokens; texts are encoded whole, whatever
 their length; repeated rows give repeated results; an empty table gives no rows.  The vocabulary
@@ -27,6 +28,7 @@ from . import support
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 CACHE = 400_000
 PIECE = 1 << 20  # bytes of text encoded at once
+NONE = np.iinfo(np.int32).max  # rank of pairs that never merge
 
 
 def byte_symbols() -> list[str]:
@@ -43,6 +45,16 @@ def byte_symbols() -> list[str]:
     return out
 
 
+def _partners(rules) -> dict[int, tuple[np.ndarray, np.ndarray]]:
+    """symbol -> (symbols that may stand beside it, ranks of these pairs)."""
+    out: dict[int, tuple[list[int], list[int]]] = {}
+    for rank, (symbol, beside, _) in rules:
+        them, ranks = out.setdefault(symbol, ([], []))
+        them.append(beside)
+        ranks.append(rank)
+    return {symbol: (np.array(them, np.int32), np.array(ranks, np.int32)) for symbol, (them, ranks) in out.items()}
+
+
 class PairIndexBPE:
     def __init__(self, path: str):
         import regex
@@ -57,63 +69,88 @@ class PairIndexBPE:
         self._token = {i: bytes(back[c] for c in t) for t, i in vocab.items() if t not in self.special}
         self._token |= {i: t.encode() for t, i in self.special.items()}
         self._byte_id = [vocab[s] for s in symbols]
-        self._merge: dict[tuple[int, int], tuple[int, int]] = {}
+        merge: dict[tuple[int, int], tuple[int, int]] = {}
         for rank, m in enumerate(model["merges"]):
             a, b = m if isinstance(m, list) else m.split(" ")
-            self._merge[vocab[a], vocab[b]] = (rank, vocab[a + b])
+            merge[vocab[a], vocab[b]] = (rank, vocab[a + b])
+        self._rules = {rank: (a, b, new) for (a, b), (rank, new) in merge.items()}
+        self._right, self._left = _partners(self._rules.items()), _partners((rank, (b, a, new)) for rank, (a, b, new) in self._rules.items())
+        self._between = max(self._token, default=0) + 1
+        self._first_id = np.array([*self._byte_id[:255], self._between], np.int32)
+        self._first_rank = np.array([[merge.get((a, b), (NONE,))[0] for b in self._byte_id[:255]] + [NONE] for a in self._byte_id[:255]] + [[NONE] * 256], np.int32)
+        self._table = np.full(self._between + 1, NONE, np.int32)
         self._pattern = regex.compile(PATTERN)
         self._split = regex.compile("|".join(map(regex.escape, sorted(self.special, key=len, reverse=True)))) if self.special else None
         self._known: dict[str, bytes] = {}
 
+    def _index(self, ranks: np.ndarray, at: np.ndarray, index: dict[int, list[np.ndarray]], active: list[int]) -> None:
+        """Enters positions under the ranks of their pairs; new ranks become active."""
+        by = np.argsort(ranks, kind="stable")
+        ranks, at = ranks[by], at[by]
+        cuts = np.flatnonzero(ranks[1:] != ranks[:-1]) + 1
+        lo = 0
+        for hi in [*cuts.tolist(), len(at)]:
+            rank = int(ranks[lo])
+            if rank in index:
+                index[rank].append(at[lo:hi])
+            else:
+                index[rank] = [at[lo:hi]]
+                heapq.heappush(active, rank)
+            lo = hi
+
     def _encode_new(self, tokens: list[str]) -> None:
-        """Encodes distinct pre-tokens together and adds them to the cache."""
-        ids, prev, after, bounds = [], [], [], []
-        for t in tokens:
-            lo = len(ids)
-            ids += [self._byte_id[b] for b in t.encode()]
-            hi = len(ids)
-            prev += range(lo - 1, hi - 1)
-            after += range(lo + 1, hi + 1)
-            prev[lo], after[hi - 1] = -1, -1
-            bounds.append((lo, hi))
-        merge, index = self._merge, {}
-        for p in range(len(ids) - 1):
-            q = after[p]
-            if q > 0 and (pair := (ids[p], ids[q])) in merge:
-                index.setdefault(pair, []).append(p)
-        active = [(merge[pair][0], pair) for pair in index]
-        heapq.heapify(active)
+        """Encodes distinct pre-tokens together and adds them to the cache. A byte that UTF-8 lacks stands
+        before, between and behind them as a symbol that never merges, so each other one has neighbours."""
+        raw = np.frombuffer(b"\xff" + b"\xff".join([t.encode() for t in tokens]) + b"\xff", np.uint8)
+        ids = self._first_id[raw]
+        prev, after = np.arange(-1, len(ids) - 1, dtype=np.int32), np.arange(1, len(ids) + 1, dtype=np.int32)
+        index: dict[int, list[np.ndarray]] = {}
+        active: list[int] = []
+        ranks = self._first_rank[raw[:-1], raw[1:]]
+        at = np.flatnonzero(ranks != NONE).astype(np.int32)
+        if len(at):
+            self._index(ranks[at], at, index, active)
+        table = self._table
         while active:
-            _, pair = heapq.heappop(active)
-            places = index.pop(pair, None)
-            if places is None:
-                continue
-            a, b = pair
-            new = merge[pair][1]
-            touched: dict[tuple[int, int], list[int]] = {}
-            for p in sorted(places):
-                q = after[p]
-                if ids[p] != a or q < 0 or ids[q] != b:
-                    continue  # an earlier merge took one of the two
-                ids[p], ids[q] = new, -1
-                r = after[p] = after[q]
-                if r >= 0:
-                    prev[r] = p
-                    if (x := (new, ids[r])) in merge:
-                        touched.setdefault(x, []).append(p)
-                o = prev[p]
-                if o >= 0 and (x := (ids[o], new)) in merge:
-                    touched.setdefault(x, []).append(o)
-            for x, at in touched.items():
-                if x in index:
-                    index[x] += at
-                else:
-                    index[x] = at
-                    heapq.heappush(active, (merge[x][0], x))
-        every = np.array(ids, np.int64)
-        for t, (lo, hi) in zip(tokens, bounds):
-            own = every[lo:hi]
-            self._known[t] = own[own >= 0].astype("<u4").tobytes()
+            rank = heapq.heappop(active)
+            held = index.pop(rank)
+            p = held[0] if len(held) == 1 else np.concatenate(held)
+            a, b, new = self._rules[rank]
+            if a == b:
+                p = np.unique(p)
+            q = after[p]
+            ok = (ids[p] == a) & (ids[q] == b)  # else an earlier merge took one of the two
+            if not ok.all():
+                p, q = p[ok], q[ok]
+                if not len(p):
+                    continue
+            if a == b and len(p) > 1:  # in a run of overlapping ones every second is taken, from the left
+                place = np.arange(len(p))
+                begin = np.concatenate(([True], q[:-1] != p[1:]))
+                odd = (place - np.maximum.accumulate(np.where(begin, place, 0))) & 1
+                p, q = p[odd == 0], q[odd == 0]
+            r = after[q]
+            ids[p], ids[q] = new, -1
+            after[p] = r
+            prev[r] = p
+            for others, where, at in ((self._right.get(new), r, p), (self._left.get(new), None, None)):
+                if others is None:
+                    continue
+                if where is None:
+                    where = at = prev[p]
+                symbols, their = others
+                table[symbols] = their
+                ranks = table[ids[where]]
+                table[symbols] = NONE
+                hit = np.flatnonzero(ranks != NONE)
+                if len(hit):
+                    self._index(ranks[hit], at[hit], index, active)
+        kept = ids[ids >= 0]
+        ends = np.flatnonzero(kept == self._between)
+        made = kept.astype("<u4").tobytes()
+        ends = (ends * 4).tolist()
+        for t, lo, hi in zip(tokens, ends, ends[1:]):
+            self._known[t] = made[lo + 4 : hi]
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Ids of each text, as little-endian unsigned 32-bit integers."""

@@ -49,3 +49,22 @@ def test_frames(spark, odd_docs, odd_texts, no_docs, both):
     assert bpe.digest(no_docs, path).count() == 0
     checked = bpe.encode_checked(odd_docs, path)
     assert checked.where("round_trip").count() == len(odd_texts) and "text" not in checked.columns
+
+
+def test_merging_takes_no_python_call_a_symbol():
+    """The occurrences of a pair are merged together: calls grow with the pairs, not with the symbols."""
+    import cProfile
+    import pstats
+    import random
+
+    mine, draw = bpe.PairIndexBPE(queries.tokenizer_path()), random.Random(7)
+    words = list({"".join(draw.choices("abcdefghijkl", k=12)) for _ in range(30_000)})
+    profile = cProfile.Profile()
+    profile.enable()
+    mine._encode_new(words)
+    profile.disable()
+    theirs = Tokenizer.from_file(queries.tokenizer_path())
+    for w in words[:500]:
+        assert np.frombuffer(mine._known[w], "<u4").tolist() == theirs.encode(w, add_special_tokens=False).ids
+    # one call to encode each word, one look at its ids; the rest belongs to pairs
+    assert pstats.Stats(profile).total_calls < 0.5 * sum(map(len, words))
