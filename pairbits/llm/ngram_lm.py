@@ -42,6 +42,7 @@ END = np.uint64(0x454E44)
 START, UNKNOWN = np.uint64(0), np.uint64(1)
 ESCAPE = 255
 WORDS_A_SLICE = 1 << 20
+GATHERED = 6  # bits: the stores of 64 shards become one file
 
 
 def tokens_of(column) -> tuple[np.ndarray, np.ndarray]:
@@ -140,7 +141,7 @@ def merged(columns: list[np.ndarray], counts: np.ndarray) -> tuple[list[np.ndarr
     if not len(counts):
         return columns, counts
     key = context_key(columns) if len(columns) > 1 else columns[0]
-    order = np.argsort(key)
+    order = support.order_of(key)
     key = key[order]
     lead = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1])))
     counts = np.add.reduceat(counts[order], lead)
@@ -148,7 +149,8 @@ def merged(columns: list[np.ndarray], counts: np.ndarray) -> tuple[list[np.ndarr
     columns = [c[pick] for c in columns]
     if len(columns) > 1:
         if int(columns[1].max()) < 1 << 32 and int(columns[0].max()) < 1 << 32:
-            by = np.argsort((columns[0] << np.uint64(32)) | columns[1])
+            behind = np.uint64(int(columns[1].max()).bit_length())
+            by = support.order_of((columns[0] << behind) | columns[1])
         else:
             by = np.lexsort((columns[1], columns[0]))
         columns, counts = [c[by] for c in columns], counts[by]
@@ -236,7 +238,7 @@ class Model:
 
     def numbered(self, tokens: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(raw count and number of the distinct tokens, which of them each token is)."""
-        words, back = np.unique(tokens, return_inverse=True)
+        words, back = support.distinct(tokens)
         found, v = self.words.probe_sorted(words)
         return v["count"].astype(np.int64), np.where(found, v["id"].astype(np.uint64), UNKNOWN), back
 
@@ -244,7 +246,7 @@ class Model:
         """(model probability, raw unigram count) of every token."""
         raw, ids, back = self.numbered(tokens)
         keys = wordscan.mix64(ids)
-        by = np.argsort(keys)
+        by = support.order_of(keys)
         c = np.empty(len(ids), np.int64)
         c[by] = self._count(1, keys[by])
         c[raw == 0] = 0
@@ -258,9 +260,9 @@ class Model:
         for k in range(2, self.order + 1):
             own = columns[self.order - k :]
             ctx = context_key(own[:-1])
-            ctxs, at = np.unique(ctx, return_inverse=True)
+            ctxs, at = support.distinct(ctx)
             stats, hot = self._context(k, ctxs)
-            keys, where = np.unique(gram_key(ctx, own[-1], None if hot is None else hot[at], self.bits), return_inverse=True)
+            keys, where = support.distinct(gram_key(ctx, own[-1], None if hot is None else hot[at], self.bits))
             c = self._count(k, keys)[where]
             d = self.discounts[k]
             total = stats[:, 0]
@@ -300,7 +302,7 @@ def _joined(blobs: list[bytes]):
 
 def _split(columns, counts, shards: np.ndarray):
     """One packed row per shard."""
-    order = np.argsort(shards, kind="stable")
+    order = support.order_of(shards.astype(np.uint64))
     edges = np.flatnonzero(np.diff(shards[order])) + 1
     return [(int(shards[o[0]]), pack([c[o] for c in columns], counts[o])) for o in np.split(order, edges) if len(o)]
 
@@ -382,16 +384,17 @@ def fit(docs: DataFrame, text: str = "text", order: int = 2, shard_tokens: int =
         if held:
             yield flush()
 
-    def store_of(k, what, values):
-        store = support.CompactStore(f"{folder}/{k}-{what}", bits, values)
+    def store_of(k, what, values, keys):
+        store = support.CompactStore(f"{folder}/{k}-{what}", bits, values, keys=keys // shards + 1)
         support.mounted(store.folder)
         return store
 
     for k in range(1, order + 1):
-        model.grams[k], model.large[k] = store_of(k, "grams", ("count",)), store_of(k, "large", ("count",))
+        most, contexts = total if k > 1 else vocab, total if k > 2 else vocab
+        model.grams[k], model.large[k] = store_of(k, "grams", ("count",), most), store_of(k, "large", ("count",), most // ESCAPE)
         support.mounted(f"{folder}/{k}-sums")
         if k > 1:
-            model.contexts[k], model.large_contexts[k] = store_of(k, "contexts", ("code",)), store_of(k, "large-contexts", STATS)
+            model.contexts[k], model.large_contexts[k] = store_of(k, "contexts", ("code",), contexts), store_of(k, "large-contexts", STATS, contexts // 8)
             support.mounted(f"{folder}/{k}-hot")
 
     def count_level(k):
@@ -410,7 +413,8 @@ def fit(docs: DataFrame, text: str = "text", order: int = 2, shard_tokens: int =
                 model.grams[k].write(shard, key, count=np.minimum(n, ESCAPE).astype(np.uint8))
                 model.large[k].write(shard, key[big], count=n[big])
                 if k > 1:
-                    order_ = np.argsort(ctx, kind="stable")
+                    # n-grams of up to three words come sorted by their context
+                    order_ = slice(None) if k <= 3 else support.order_of(ctx)
                     c, m = ctx[order_], n[order_]
                     lead = np.flatnonzero(np.concatenate(([True], c[1:] != c[:-1])))
                     stats = np.stack([np.add.reduceat(x, lead) for x in (m, (m == 1).astype(np.int64), (m == 2).astype(np.int64), (m >= 3).astype(np.int64))], axis=1)
@@ -447,6 +451,8 @@ def fit(docs: DataFrame, text: str = "text", order: int = 2, shard_tokens: int =
         model.discounts[k] = Discounts(sums[:4].tolist())
         if k > 1:
             model.hot[k] = _hot_stats(spark, f"{folder}/{k}-hot", there) if k in hot else None
+    if bits:
+        _gather(spark, model, bits)
     model.low_total = int(sums[5])
     model.low_mass = float(model.discounts[1].mass(sums[0], sums[1], sums[4]))
     return model
@@ -509,6 +515,30 @@ def _hot_stats(spark, folder: str, there: np.ndarray) -> support.HashStore:
     return support.build_store(rows, "hot-stats", "key", {c: "int64" for c in STATS}, rows.count())
 
 
+def _gather(spark, model: Model, bits: int) -> None:
+    """Puts the files of every GATHERED shards together: scoring looks up each batch of texts in all
+    files, so their number has to stay small where the corpus is large."""
+    less = max(0, bits - GATHERED)
+    stores = [(d, k) for d in (model.grams, model.large, model.contexts, model.large_contexts) for k in d]
+    pairs = [(d[k], d[k].gathered(less)) for d, k in stores]
+    for store, to in pairs:
+        support.mounted(to.folder)
+        to.parts = store.parts.reshape(1 << less, -1).any(axis=1)
+
+    def run(batches):
+        for b in batches:
+            for i in b.column("id").to_pylist():
+                store, to = pairs[i % len(pairs)]
+                if to.parts[i // len(pairs)]:
+                    store.gather(to, i // len(pairs))
+            yield pa.RecordBatch.from_arrays([b.column("id")], names=["id"])
+
+    tasks = len(pairs) << less
+    spark.range(0, tasks, 1, min(tasks, 4096)).mapInArrow(run, "id long").agg(F.count(F.lit(1))).collect()
+    for (d, k), (_, to) in zip(stores, pairs):
+        d[k] = to
+
+
 SCORES = [("n_tokens", T.LongType()), ("n_known", T.LongType()), ("train_tokens", T.LongType()), ("base_score", T.DoubleType()), ("score", T.DoubleType()), ("perplexity", T.DoubleType())]
 
 

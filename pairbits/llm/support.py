@@ -26,6 +26,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 SUB_BATCH_BYTES = 2 << 20
+BLOCK = 1 << 15  # keys looked up at once, so that their arrays stay in the cache
 
 
 def shared_dir(spark: SparkSession, name: str) -> str:
@@ -113,11 +114,61 @@ def atomic_save(path: str, array: np.ndarray) -> None:
     os.replace(tmp, path)
 
 
+def atomic_join(path: str, files: list[str], n: int) -> None:
+    """Saves arrays of n entries in all one after the other; one is held at a time."""
+    tmp = f"{path}.{uuid.uuid4().hex}.tmp"
+    with open(tmp, "wb") as f:
+        for k, file in enumerate(files):
+            own = np.load(file)
+            if not k:
+                np.lib.format.write_array_header_1_0(f, {"descr": np.lib.format.dtype_to_descr(own.dtype), "fortran_order": False, "shape": (n,)})
+            f.write(own.tobytes())
+    os.replace(tmp, path)
+
+
 def words_column(text: Column) -> Column:
     """Words of a text, as wordscan has them, with built-in functions."""
     return F.filter(F.split(F.coalesce(text, F.lit("")), "[\\x20\\x09-\\x0D]+"), lambda w: w != "")
 
 
+def order_of(keys: np.ndarray) -> np.ndarray:
+    """Stable order of unsigned 64-bit keys. Sorting values is several times faster than sorting indices,
+    so the keys' leading bits are sorted with the index behind them; where bits did not fit, the nearly
+    sorted rest is put right."""
+    n = len(keys)
+    if n < 2:
+        return np.arange(n)
+    index = np.uint64((n - 1).bit_length())
+    mask = (np.uint64(1) << index) - np.uint64(1)
+    packed = keys - keys.min()
+    spare = 64 - int(packed.max()).bit_length()
+    if spare == 64:
+        return np.arange(n)
+    packed <<= np.uint64(spare)
+    packed &= ~mask
+    packed |= np.arange(n, dtype=np.uint64)
+    packed.sort()
+    packed &= mask
+    order = packed.view(np.int64)
+    if spare < int(index):
+        placed = keys[order]
+        if (placed[1:] < placed[:-1]).any():
+            order = order[np.argsort(placed, kind="stable")]
+    return order
+
+
+def distinct(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(sorted distinct keys, which of them each key is)."""
+    if not len(keys):
+        return keys, np.zeros(0, np.int64)
+    order = order_of(keys)
+    placed = keys[order]
+    lead = np.concatenate(([True], placed[1:] != placed[:-1]))
+    back = np.empty(len(keys), np.int64)
+    back[order] = np.cumsum(lead) - 1
+    return placed[lead], back
+
+
 def signed(a: np.ndarray) -> np.ndarray:
     return a.view(np.int64)
 
@@ -142,7 +193,8 @@ class _Files:
             if self.parts is not None and not self.parts[part]:
                 self._maps[part] = None
             else:
-                self._maps[part] = {k: np.load(self.file(part, k), mmap_mode="r") for k in self.whats}
+                # as plain arrays over the maps: slices of memmap objects are slow
+                self._maps[part] = {k: np.asarray(np.load(self.file(part, k), mmap_mode="r")) for k in self.whats}
         return self._maps[part]
 
     def part_of(self, keys: np.ndarray) -> np.ndarray:
@@ -182,7 +234,7 @@ class HashStore(_Files):
         super().__init__(folder, bits, values, ("key", *values), parts)
 
     def write(self, part: int, keys: np.ndarray, **values: np.ndarray) -> None:
-        order = np.argsort(keys, kind="stable")
+        order = order_of(keys)
         for k in self.values:
             atomic_save(self.file(part, k), values[k][order])
         atomic_save(self.file(part, "key"), keys[order])
@@ -210,20 +262,46 @@ class HashStore(_Files):
 
 class CompactStore(_Files):
     """As HashStore, in four bytes a key: inside a file the next bits lead to a bucket of some 32 keys,
-    of which 32 more bits are kept. An absent key is taken for a present one about once in 10^8."""
+    of which 32 more bits are kept. An absent key is taken for a present one about once in 10^8. keys: how
+    many a file is expected to have (its buckets grow and shrink with their number)."""
 
-    def __init__(self, folder: str, bits: int, values: tuple[str, ...], parts: np.ndarray | None = None):
+    def __init__(self, folder: str, bits: int, values: tuple[str, ...], parts: np.ndarray | None = None, keys: int = 1):
         super().__init__(folder, bits, values, ("low", "bucket", *values), parts)
+        self.more = bits_for(keys, 32)
 
     def write(self, part: int, keys: np.ndarray, **values: np.ndarray) -> None:
-        order = np.argsort(keys, kind="stable")
-        more = bits_for(len(keys), 32)
-        bucket, low = self._cut(keys[order], more)
+        order = order_of(keys)
+        bucket, low = self._cut(keys[order], self.more)
         for k in self.values:
             atomic_save(self.file(part, k), values[k][order])
-        atomic_save(self.file(part, "bucket"), np.searchsorted(bucket, np.arange((1 << more) + 1)).astype(np.uint32))
+        atomic_save(self.file(part, "bucket"), np.searchsorted(bucket, np.arange((1 << self.more) + 1)).astype(np.uint32))
         atomic_save(self.file(part, "low"), low)
 
+    def gathered(self, bits: int) -> "CompactStore":
+        """The store with files cut by fewer bits (written by `gather`)."""
+        out = CompactStore(f"{self.folder}/gathered", bits, self.values)
+        out.more = self.more + self.bits - bits
+        return out
+
+    def gather(self, to: "CompactStore", part: int) -> None:
+        """Writes one file of `to` from those of this store, which are deleted: keys are sorted across
+        files, so arrays follow one another. Run again, it leaves the same files."""
+        each = 1 << (self.bits - to.bits)
+        mine = [i for i in range(part * each, (part + 1) * each) if self.parts is None or self.parts[i]]
+        if not os.path.exists(to.file(part, "low")):
+            first, edges, one = 0, [np.zeros(1, np.int64)], 1 << self.more
+            for i in range(part * each, (part + 1) * each):
+                own = np.load(self.file(i, "bucket"))[1:].astype(np.int64) if i in mine else np.zeros(one, np.int64)
+                edges.append(own + first)
+                first += int(own[-1])
+            atomic_save(to.file(part, "bucket"), np.concatenate(edges).astype(np.uint32))
+            for what in (*self.values, "low"):  # the last one tells that all are there
+                atomic_join(to.file(part, what), [self.file(i, what) for i in mine], first)
+        for i in mine:
+            for what in self.whats:
+                if os.path.exists(self.file(i, what)):
+                    os.remove(self.file(i, what))
+
     def _cut(self, keys: np.ndarray, more: int) -> tuple[np.ndarray, np.ndarray]:
         """(bucket, 32 bits behind it)."""
         rest = keys << np.uint64(self.bits) if self.bits else keys
@@ -234,13 +312,23 @@ class CompactStore(_Files):
         low, edges = m["low"], m["bucket"]
         if not len(low):
             return np.zeros(len(keys), np.bool_), np.zeros(len(keys), np.int64)
-        bucket, want = self._cut(keys, (len(edges) - 1).bit_length() - 1)
+        found, at = np.empty(len(keys), np.bool_), np.empty(len(keys), np.int64)
+        more = (len(edges) - 1).bit_length() - 1
+        for i in range(0, len(keys), BLOCK):
+            found[i : i + BLOCK], at[i : i + BLOCK] = self._first(low, edges, *self._cut(keys[i : i + BLOCK], more))
+        return found, at
+
+    @staticmethod
+    def _first(low, edges, bucket, want):
+        """The first key of each bucket that is not less."""
         lo, end = edges[bucket].astype(np.int64), edges[bucket + 1].astype(np.int64)
-        hi = end
-        for _ in range(int((hi - lo).max()).bit_length()):  # the first key that is not less
-            mid = (lo + hi) >> 1
-            less = (mid < hi) & (low[np.minimum(mid, len(low) - 1)] < want)
-            lo, hi = np.where(less, mid + 1, lo), np.where(less, hi, mid)
+        step = (1 << int((end - lo).max()).bit_length()) >> 1
+        while step:
+            past = lo + step
+            less = low.take(past - 1, mode="clip") < want
+            less &= past <= end
+            lo += less * step
+            step >>= 1
         at = np.minimum(lo, len(low) - 1)
         return (lo < end) & (low[at] == want), at
 

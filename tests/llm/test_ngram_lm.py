@@ -1,4 +1,5 @@
 import math
+import os
 import random
 import re
 from collections import Counter, defaultdict
@@ -8,6 +9,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from pairbits.llm import ngram_lm as lm
+from pairbits.llm import support
 
 
 def tokens(t):
@@ -93,3 +95,25 @@ def test_blobs():
     n = rng.integers(1, 1 << 33, 500)
     back, m = lm.unpack(lm.pack(cols, n))
     assert all((a == b).all() for a, b in zip(cols, back)) and (m == n).all()
+
+
+def test_files_do_not_grow_with_the_shards(spark):
+    """Hundreds of shards: scoring looks up every batch in all files, so 64 shards share one."""
+    rows = [(i, " ".join(f"w{(i * 31 + j * j) % 97}" for j in range(40))) for i in range(60)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
+    model = lm.fit(df, order=3, shard_tokens=10)
+    assert model.bits == 8
+    b = Brute([t for _, t in rows], 3)
+    for r in lm.score(df, model).collect():
+        assert r["score"] == pytest.approx(b.score(dict(rows)[r["doc_id"]]), rel=1e-6)
+    for k in (1, 2, 3):
+        assert 1 << model.grams[k].bits == len(model.grams[k].parts) == 4
+        assert not any(f.endswith(".npy") for f in os.listdir(os.path.dirname(model.grams[k].folder)))
+
+
+def test_orders_of_keys():
+    rng = np.random.default_rng(2)
+    for keys in (rng.integers(0, 1 << 63, 5000, dtype=np.uint64) * np.uint64(2), rng.integers(0, 40, 5000, dtype=np.uint64), np.repeat(rng.integers(1 << 62, (1 << 62) + 9000, 900, dtype=np.uint64), 7),
+                 np.concatenate((rng.integers(0, 300, 3000, dtype=np.uint64), np.array([0, (1 << 64) - 1], np.uint64))), np.zeros(0, np.uint64), np.full(9, 5, np.uint64)):
+        assert (support.order_of(keys) == np.argsort(keys, kind="stable")).all()
+        assert all((a == b).all() for a, b in zip(support.distinct(keys), np.unique(keys, return_inverse=True)))
