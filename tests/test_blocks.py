@@ -112,3 +112,11 @@ def test_all_classes(spark, monkeypatch):
 
 def test_all_classes_in_time(spark):
     _in_time(spark, "all classes")
+
+
+def test_maximal_classes(spark, monkeypatch):
+    _against_python(spark, "classes", monkeypatch)
+
+
+def test_maximal_classes_in_time(spark):
+    _in_time(spark, "classes")
