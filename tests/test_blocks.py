@@ -120,3 +120,12 @@ def test_maximal_classes(spark, monkeypatch):
 
 def test_maximal_classes_in_time(spark):
     _in_time(spark, "classes")
+
+
+def test_classes_inside_each_other(spark):
+    """Six attributes, whose classes lie inside one another, are equal, or overlap."""
+    df = spark.range(1, 8001).select(F.col("id").alias("rid"), F.lit(1).alias("a"), F.lit("x").alias("b"), *[(F.col("id") % k).alias(f"m{k}") for k in (2, 4, 3)], F.col("id").alias("c"))
+    spec = RelationSpec.infer(df, "six", ["rid"])
+    began = time.time()
+    assert texts(evidence.static_class_pairs(df, spec), 6) == texts(evidence.evidence_cube(df, spec), 6)
+    assert time.time() - began < 60
