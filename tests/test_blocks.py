@@ -129,3 +129,11 @@ def test_classes_inside_each_other(spark):
     began = time.time()
     assert texts(evidence.static_class_pairs(df, spec), 6) == texts(evidence.evidence_cube(df, spec), 6)
     assert time.time() - began < 60
+
+
+def test_collisions(spark, monkeypatch):
+    _against_python(spark, "collisions", monkeypatch)
+
+
+def test_collisions_of_a_value_of_most_rows(spark):
+    _in_time(spark, "collisions")
