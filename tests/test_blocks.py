@@ -137,3 +137,14 @@ def test_collisions(spark, monkeypatch):
 
 def test_collisions_of_a_value_of_most_rows(spark):
     _in_time(spark, "collisions")
+
+
+def test_pairs(spark, monkeypatch):
+    _against_python(spark, "pairs", monkeypatch)
+
+
+def test_pairs_are_dealt_out(spark):
+    df, spec, want = one_class(spark, 20_000)
+    ev = evidence.evidence_pairs(df, spec, keep_empty=True)
+    assert texts(ev, 3) == want
+    assert "rida" not in plan_of(ev)  # no nested-loop join, whose streamed side was one task
