@@ -148,3 +148,15 @@ def test_pairs_are_dealt_out(spark):
     ev = evidence.evidence_pairs(df, spec, keep_empty=True)
     assert texts(ev, 3) == want
     assert "rida" not in plan_of(ev)  # no nested-loop join, whose streamed side was one task
+
+
+def test_bootstrap(spark, monkeypatch):
+    _against_python(spark, "bootstrap", monkeypatch)
+
+
+def test_bootstrap_of_many_batches(spark):
+    """The plan had two joins a batch, each with a broadcast."""
+    df, spec, want = one_class(spark, 400)
+    few, many = (evidence.evidence_bootstrap(df, spec, b) for b in (200, 2))
+    assert texts(many, 3) == texts(few, 3) == want
+    assert plan_of(many).count("Join") == plan_of(few).count("Join")
