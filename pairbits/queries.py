@@ -199,7 +199,7 @@ ORACLES["evidence_set_cust5"] = f"WITH r AS ({sql_relation('cust5')}), ev AS ({s
 
 def line11_tiles(spark, d):
     """All of lineitem (SQL over all its pairs is too slow; tests compare a small relation)."""
-    df, spec = load(spark, d, "line11")
+    df, spec = relations.line11_rows(spark, d)
     return shown(evidence.evidence_tiles(df, spec), spec.m)
 
 

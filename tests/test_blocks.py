@@ -160,3 +160,22 @@ def test_bootstrap_of_many_batches(spark):
     few, many = (evidence.evidence_bootstrap(df, spec, b) for b in (200, 2))
     assert texts(many, 3) == texts(few, 3) == want
     assert plan_of(many).count("Join") == plan_of(few).count("Join")
+
+
+def test_value_blocks(spark, monkeypatch):
+    monkeypatch.setattr(evidence, "PART_ROWS", 20)
+    _against_python(spark, "tiles", monkeypatch)
+    data = rows(0)
+    df, spec = relation(spark, data)
+    assert texts(evidence.evidence_tiles(df, spec), spec.m) == {}
+
+
+def test_tiles_do_not_copy_rows(spark, monkeypatch):
+    """Rows were exploded once per block: the disk that took grew with the square of the rows."""
+    n, made = 30_000, []
+    df = spark.range(n).select(F.col("id").alias("rid"), *[(F.col("id") % k).alias(f"v{k}") for k in (9973, 50, 11, 7, 3)])
+    spec = RelationSpec.infer(df, "many", ["rid"])
+    fold = evidence.fold_words
+    monkeypatch.setattr(evidence, "fold_words", lambda partial, m, *keys: made.append(plan_of(partial)) or fold(partial, m, *keys))
+    assert texts(evidence.evidence_tiles(df, spec), 5) == texts(evidence.evidence_cube(df, spec), 5)
+    assert not any("explode" in p for p in made)
