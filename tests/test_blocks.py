@@ -179,3 +179,11 @@ def test_tiles_do_not_copy_rows(spark, monkeypatch):
     monkeypatch.setattr(evidence, "fold_words", lambda partial, m, *keys: made.append(plan_of(partial)) or fold(partial, m, *keys))
     assert texts(evidence.evidence_tiles(df, spec), 5) == texts(evidence.evidence_cube(df, spec), 5)
     assert not any("explode" in p for p in made)
+
+
+def test_tiles_in_time(spark):
+    """2 * 10^10 pairs."""
+    df, spec, want = one_class(spark, 200_000)
+    began = time.time()
+    assert texts(evidence.evidence_tiles(df, spec), 3) == want
+    assert time.time() - began < 60
