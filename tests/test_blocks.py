@@ -131,6 +131,20 @@ def test_classes_inside_each_other(spark):
     assert time.time() - began < 60
 
 
+def test_maximal_classes_list_no_pairs(spark):
+    """2 * 10^11 pairs, a thousand times those of the test above."""
+    df, spec, want = one_class(spark, 600_000)
+    began = time.time()
+    assert texts(evidence.static_class_pairs(df, spec), 3) == want
+    assert time.time() - began < 60
+
+
+def test_maximal_classes_of_more_attributes(spark, monkeypatch):
+    """Beyond CLASS_CUBE attributes classes are compared block by block."""
+    monkeypatch.setattr(evidence, "CLASS_CUBE", 5)
+    _against_python(spark, "classes", monkeypatch)
+
+
 def test_collisions(spark, monkeypatch):
     _against_python(spark, "collisions", monkeypatch)
 
