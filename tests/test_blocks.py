@@ -145,6 +145,23 @@ def test_maximal_classes_of_more_attributes(spark, monkeypatch):
     _against_python(spark, "classes", monkeypatch)
 
 
+def test_classes_of_any_sizes(spark):
+    """Eight attributes of few values: classes of a row are larger, smaller, equal or of one row; no
+    task may list pairs, so no matrix of blocks is made."""
+    rnd = random.Random(5)
+    data = []
+    for i in range(150):
+        x, y, z = rnd.randrange(40), rnd.choice([None, 1, 2, 3]), rnd.randrange(150)
+        data.append((i + 1, x, x // 2 if rnd.random() < 0.9 else None, x // 8, y, y if rnd.random() < 0.8 else 7, z, rnd.randrange(2), 1 if i else None))
+    df = spark.createDataFrame(data, "rid long, " + ", ".join(f"v{k} int" for k in range(8)))
+    inferred = RelationSpec.infer(df, "any", ["rid"])
+    for nulls in ("equal", "distinct"):
+        spec = RelationSpec("any", inferred.attrs, ("rid",), nulls, inferred.schema)
+        ev = evidence.static_class_pairs(df, spec)
+        assert texts(ev, 8) == counted(data, nulls), nulls
+        assert "Join" not in plan_of(ev) and "Generate explode(transform" not in plan_of(ev)
+
+
 def test_collisions(spark, monkeypatch):
     _against_python(spark, "collisions", monkeypatch)
 
