@@ -218,3 +218,24 @@ def test_tiles_in_time(spark):
     began = time.time()
     assert texts(evidence.evidence_tiles(df, spec), 3) == want
     assert time.time() - began < 60
+
+
+def test_tiles_deal_few_rows_to_few_tasks(spark, monkeypatch):
+    """Each attribute's blocks were dealt to as many tasks as the session has partitions; times without
+    zone were shuffled as texts."""
+    day = datetime(2020, 1, 1)
+    data = [(i + 1, i % 97, i % 5 or None, day + timedelta(hours=i % 31)) for i in range(300)]
+    df = spark.createDataFrame(data, "rid long, a int, b int, c timestamp_ntz")
+    spec = RelationSpec.infer(df, "few", ["rid"])
+    assert "CAST" not in str(evidence._plain(F.col("c"), df.schema["c"].dataType)).upper()
+    frame, dealt = type(df), []
+    deal = frame.repartition
+    monkeypatch.setattr(frame, "repartition", lambda self, n, *keys: dealt.append(n) or deal(self, n, *keys))
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    spark.conf.set("spark.sql.shuffle.partitions", "300")
+    try:
+        for build in (evidence.evidence_tiles, evidence.static_class_pairs):
+            assert texts(build(df, spec), 3) == counted(data, "equal")
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", before)
+    assert dealt and max(dealt) <= 2 * spark.sparkContext.defaultParallelism
