@@ -183,6 +183,7 @@ class PairIndexBPE:
 
 
 _coders: dict[str, PairIndexBPE] = {}
+support.KEPT["bpe"] = _coders.clear
 
 
 def coder(path: str) -> PairIndexBPE:
@@ -255,4 +256,4 @@ def _mapped(docs: DataFrame, path: str, text: str, fields: T.StructType, columns
                 made = columns(c, [t or "" for t in b.column(text).to_pylist()])
                 yield pa.RecordBatch.from_arrays([*(b.column(n) for n in names), *made], names=schema.names)
 
-    return docs.mapInArrow(run, schema)
+    return docs.mapInArrow(support.lean(run, "bpe"), schema)

@@ -11,11 +11,12 @@ written; call it when its results are stored elsewhere.
 
 from __future__ import annotations
 
+import ctypes
 import os
 import tempfile
 import uuid
 import zipfile
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from pathlib import Path
 from urllib.parse import urlparse
 
@@ -107,6 +108,39 @@ def sub_batches(batch: pa.RecordBatch, column: str, limit: int = SUB_BATCH_BYTES
         i = j
 
 
+#: What a Python worker keeps from one task to the next, by its operator: how it is let go.
+KEPT: dict[str, Callable[[], None]] = {}
+
+
+def trim() -> None:
+    """Gives memory that is free in this process back to the system."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # not glibc
+        pass
+
+
+def let_go(operator: str) -> None:
+    """Lets go what all other operators keep in this process."""
+    for name, clear in KEPT.items():
+        if name != operator:
+            clear()
+    trim()
+
+
+def lean(run: Callable, operator: str = "") -> Callable:
+    """run, a function over batches, in a worker that other operators' tasks ran in before: what they
+    keep there is let go first, and free memory given back before and after."""
+
+    def alone(batches):
+        let_go(operator)  # the worker's own, as functions of modules are sent by name
+        yield from run(batches)
+        trim()
+
+    return alone
+
+
 def atomic_save(path: str, array: np.ndarray) -> None:
     tmp = f"{path}.{uuid.uuid4().hex}.tmp"
     with open(tmp, "wb") as f:
