@@ -48,13 +48,18 @@ def shared_dir(spark: SparkSession, name: str) -> str:
 _made: list[str] = []
 
 
-def clean(spark: SparkSession) -> int:
-    """Deletes the folders that shared_dir has named so far, and returns their number. Frames that
-    still read them fail afterwards."""
+def made() -> list[str]:
+    """The folders that shared_dir has named so far, but for those deleted."""
+    return list(_made)
+
+
+def clean(spark: SparkSession, names: list[str] | None = None) -> int:
+    """Deletes the folders that shared_dir has named so far, or these of them, and returns their number.
+    Frames that still read them fail afterwards."""
     jvm = spark.sparkContext._jvm
     n = 0
-    while _made:
-        name = _made.pop()
+    for name in made() if names is None else names:
+        _made.remove(name)
         for path in (name, name + ".parquet"):
             place = jvm.org.apache.hadoop.fs.Path(path)
             n += bool(place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(place, True))
