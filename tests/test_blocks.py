@@ -162,6 +162,50 @@ def test_classes_of_any_sizes(spark):
         assert "Join" not in plan_of(ev) and "Generate explode(transform" not in plan_of(ev)
 
 
+def test_maximal_classes_deal_merged_rows(spark, monkeypatch):
+    """Every cell was dealt out by its value, by its row and by its class: 60,000 cells each time."""
+    n, dealt = 20_000, []
+    df = spark.range(1, n + 1).select(F.col("id").alias("rid"), (F.col("id") % 2).alias("a"), (F.col("id") % 6).alias("b"), F.col("id").alias("c"))
+    spec = RelationSpec.infer(df, "six", ["rid"])
+    want = texts(evidence.evidence_cube(df, spec), 3)
+    frame = type(df)
+    deal = frame.repartition
+    monkeypatch.setattr(frame, "repartition", lambda self, k, *keys: dealt.append(self.count()) or deal(self, k, *keys))
+    for cells in (1 << 20, 0):
+        monkeypatch.setattr(evidence, "LOCAL_CELLS", cells, raising=False)
+        assert texts(evidence.static_class_pairs(df, spec), 3) == want
+    assert sum(dealt) < 1000
+
+
+@pytest.mark.parametrize("cells, most, longest", [(1 << 20, 1 << 17, 0), (0, 1 << 17, 64), (0, 1, 64), (0, 1 << 17, 0)])
+def test_maximal_classes_listed_or_not(spark, monkeypatch, cells, most, longest):
+    """Counted in tasks; too many classes, or too long values, for a list."""
+    for name, value in (("LOCAL_CELLS", cells), ("MAX_CLASSES", most), ("LONGEST", longest), ("HELD_ROWS", 20)):
+        monkeypatch.setattr(evidence, name, value)
+    _against_python(spark, "classes", monkeypatch)
+
+
+def test_maximal_classes_of_long_values(spark, monkeypatch):
+    """Texts alike up to where they are cut are of one class only if they are equal."""
+    x = "x" * evidence.LONGEST
+    for values in ([x, x, x + "y", x[1:], None, None], [x + "y", x + "yy", x + "yz", x, x, None], [x + "y", x + "y", x + "yz", x, "", None]):
+        data = [(i + 1, i // 3, v) for i, v in enumerate(values * 2)]
+        df = spark.createDataFrame(data, "rid long, a int, b string")
+        inferred = RelationSpec.infer(df, "long", ["rid"])
+        for nulls in ("equal", "distinct"):
+            spec = RelationSpec("long", inferred.attrs, ("rid",), nulls, inferred.schema)
+            for cells in (1 << 20, 0):
+                monkeypatch.setattr(evidence, "LOCAL_CELLS", cells)
+                assert texts(evidence.static_class_pairs(df, spec), 2) == counted(data, nulls), (values, nulls, cells)
+
+
+def test_maximal_classes_of_no_rows(spark, monkeypatch):
+    df, spec = relation(spark, [])
+    for cells in (1 << 20, -1):
+        monkeypatch.setattr(evidence, "LOCAL_CELLS", cells)
+        assert texts(evidence.static_class_pairs(df, spec), spec.m) == {}
+
+
 def test_collisions(spark, monkeypatch):
     _against_python(spark, "collisions", monkeypatch)
 
